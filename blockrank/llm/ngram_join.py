@@ -40,9 +40,9 @@ from .components import components
 WORDS = 5
 PERCENT = 75
 #: N-grams in the frequency table, most frequent first; it orders, it never excludes.
-HEAVY_LIMIT = 1 << 20
+HEAVY_LIMIT = 1 << 19
 #: N-grams of one local count, and how often one must occur there to be reported.
-LOCAL_TOKENS, LOCAL_LEAST = 4_000_000, 3
+LOCAL_TOKENS, LOCAL_LEAST = 2_000_000, 3
 LIGHT_FRAGMENTS = 6
 FRAGMENTS = LIGHT_FRAGMENTS + 2
 BITMAP_BITS = 1 << 25
@@ -63,7 +63,7 @@ class Shingler:
                 self.hashes.clear()
             self.hashes.extend(np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words)))
 
-        self.index = WordIndex(learn)
+        self.index = WordIndex(learn, 150_000)
 
     def sets(self, texts: list[bytes]) -> list[np.ndarray]:
         """The sorted distinct n-gram hashes of each text."""
@@ -100,10 +100,12 @@ def signature(grams: np.ndarray) -> int:
 
 
 def _batches(batches, text_at: int):
+    """Pieces of Arrow batches: the batch, the piece's rows, its texts."""
     for batch in batches:
-        texts = text_bytes(batch.column(text_at))
-        for a, b in runs_of(list(map(len, texts)), 4_000_000):
-            yield batch, a, b, texts[a:b]
+        for at in range(0, batch.num_rows, 1000):
+            texts = text_bytes(batch.column(text_at).slice(at, 1000))
+            for a, b in runs_of(list(map(len, texts)), 1_000_000):
+                yield batch, at + a, at + b, texts[a:b]
 
 
 def _measured(batches):
@@ -192,7 +194,7 @@ def heads(docs: DataFrame, order, percent: int, wanted: DataFrame | None = None)
                 if not len(s) or sig in done:
                     continue
                 done.add(sig)
-                if len(done) > 2_000_000:
+                if len(done) > 500_000:
                     done = set()
                 freq = order.value.frequency(s)
                 by = np.lexsort((s, freq))[: head_length(len(s), percent)]
