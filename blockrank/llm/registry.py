@@ -15,7 +15,9 @@ def _merged(attribute: str) -> dict:
 
 
 def queries() -> dict:
-    return _merged("QUERIES")
+    import corpus_pipeline
+
+    return _merged("QUERIES") | {"pipeline": corpus_pipeline.run}
 
 
 def oracle_sql() -> dict:
