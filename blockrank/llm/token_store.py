@@ -38,7 +38,7 @@ BLOCK = 4096
 PERCENTILE = 90
 TOKENIZER = "word_bpe_49k.json"
 #: UTF-8 bytes in a range of documents that one task packs, about.
-PART_BYTES = 16_000_000
+PART_BYTES = 8_000_000
 _HEAD = np.dtype([("n", "<u4"), ("low", "<u4"), ("width", "u1"), ("odd", "<u4")])
 
 
@@ -83,13 +83,15 @@ class WordEncoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.flat, self.starts, self.counts = Growing(np.uint32), Growing(np.int64), Growing(np.int64)
-        self.index = WordIndex(self._learn)
+        self.index = WordIndex(self._learn, 100_000)
 
     def _learn(self, words, first):
         if first:
             for x in (self.flat, self.starts, self.counts):
                 x.clear()
-        got = [e.ids for e in self.tokenizer.encode_batch_fast([w.decode() for w in words], add_special_tokens=False)]
+        got = []
+        for i in range(0, len(words), 1000):  # an Encoding holds far more than its ids
+            got += [e.ids for e in self.tokenizer.encode_batch_fast([w.decode() for w in words[i : i + 1000]], add_special_tokens=False)]
         n = np.fromiter(map(len, got), np.int64, len(got))
         self.starts.extend(self.flat.n + np.cumsum(n) - n)
         self.counts.extend(n)
@@ -157,14 +159,15 @@ def write(docs: DataFrame, path: str, tokenizer: str = TOKENIZER, end_id: int =
             return made, ids[stop:]
 
         for b in batches:
-            texts = text_bytes(b.column(1))
-            for x, y in runs_of(list(map(len, texts)), 4_000_000):
-                ids, n = encoder.encode(texts[x:y], end_id)
-                m = y - x
-                yield batch_of(list(range(rank, rank + m)), (start + np.cumsum(n) - n).tolist(), n.tolist(), b.column(0).slice(x, m), pa.nulls(m, pa.binary()), "docs")
-                rank, start = rank + m, start + len(ids)
-                made, rest = blocks(np.concatenate([rest, ids]), False)
-                yield made
+            for at in range(0, b.num_rows, 1000):
+                texts = text_bytes(b.column(1).slice(at, 1000))
+                for x, y in runs_of(list(map(len, texts)), 1_000_000):
+                    ids, n = encoder.encode(texts[x:y], end_id)
+                    m = y - x
+                    yield batch_of(list(range(rank, rank + m)), (start + np.cumsum(n) - n).tolist(), n.tolist(), b.column(0).slice(at + x, m), pa.nulls(m, pa.binary()), "docs")
+                    rank, start = rank + m, start + len(ids)
+                    made, rest = blocks(np.concatenate([rest, ids]), False)
+                    yield made
         yield blocks(rest, True)[0]
 
     schema = "part int, number long, start long, n long, doc_id long, payload binary, kind string"
