@@ -7,6 +7,7 @@ this subpackage.
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 
@@ -64,6 +65,40 @@ def settle(df: DataFrame, name: str = "t", partition_by: list[str] | None = None
     return spark.read.schema(df.schema).parquet(path)
 
 
+def release(spark: SparkSession, *tables: DataFrame) -> None:
+    """Delete settled tables that nothing reads any more, and let Spark drop
+    the shuffle files of finished jobs now rather than at some later collection."""
+    for t in tables:
+        for folder in {x.rsplit("/", 1)[0] for x in t.inputFiles()}:
+            if "/blockrank-" in folder:
+                _remove(spark, folder)
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
+BITMAP_BITS = 1 << 25
+
+
+def bitmap_filter(df: DataFrame, key: str, wanted: DataFrame, wanted_key: str) -> DataFrame:
+    """Rows of ``df`` whose key may be in ``wanted``: all that are, and few others.
+
+    The keys are hashed into a bitmap of fixed size (4 MB), so what executors
+    get does not grow with the data; with more keys it only lets more through."""
+    spark = df.sparkSession
+    names = [f"v{uuid.uuid4().hex}" for _ in range(2)]
+    bit = F.pmod(F.xxhash64(wanted_key), F.lit(BITMAP_BITS))
+    words = wanted.select(bit.alias("bit")).selectExpr("cast(bit div 64 as int) as w", "shiftleft(1L, cast(bit % 64 as int)) as b").groupBy("w").agg(F.bit_or("b").alias("b"))
+    full = spark.range(BITMAP_BITS // 64).select(F.col("id").cast("int").alias("w")).join(words, "w", "left").select("w", F.coalesce("b", F.lit(0).cast("long")).alias("b"))
+    row = settle(full.groupBy().agg(F.array_sort(F.collect_list(F.struct("w", "b"))).alias("a")).select(F.col("a.b").alias("bits")), "bitmap")
+    row.createOrReplaceTempView(names[0])
+    df.createOrReplaceTempView(names[1])
+    slot = f"pmod(xxhash64({key}), {BITMAP_BITS})"
+    out = spark.sql(f"select * from {names[1]} where (shiftright(get((select bits from {names[0]}), cast({slot} div 64 as int)), cast({slot} % 64 as int)) & 1L) = 1L")
+    for n in names:
+        spark.catalog.dropTempView(n)
+    return out
+
+
 def lower_ascii(text: Column) -> Column:
     """Lower-case A-Z only. ``lower`` is right and fast where all is ASCII."""
     ascii_only = F.length(text) == F.octet_length(text)
@@ -102,7 +137,7 @@ class WordIndex:
         ids = self.ids
         fresh = set(words).difference(ids)
         if fresh:
-            fresh = sorted(fresh)
+            fresh = list(fresh)
             self.learn(fresh, len(ids) == 0)
             base = len(ids)
             ids.update(zip(fresh, range(base, base + len(fresh)), strict=True))

@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from .common import Growing, WordIndex, mix64, runs_of, settle, table, text_bytes
+from .common import Growing, WordIndex, bitmap_filter, mix64, release, runs_of, settle, table, text_bytes
 from .components import components
 
 WORDS = 5
@@ -42,10 +42,9 @@ PERCENT = 75
 #: N-grams in the frequency table, most frequent first; it orders, it never excludes.
 HEAVY_LIMIT = 1 << 19
 #: N-grams of one local count, and how often one must occur there to be reported.
-LOCAL_TOKENS, LOCAL_LEAST = 2_000_000, 3
+LOCAL_TOKENS, LOCAL_LEAST = 1_000_000, 3
 LIGHT_FRAGMENTS = 6
 FRAGMENTS = LIGHT_FRAGMENTS + 2
-BITMAP_BITS = 1 << 25
 
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD], np.uint64)
 
@@ -63,7 +62,7 @@ class Shingler:
                 self.hashes.clear()
             self.hashes.extend(np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words)))
 
-        self.index = WordIndex(learn, 150_000)
+        self.index = WordIndex(learn, 100_000)
 
     def sets(self, texts: list[bytes]) -> list[np.ndarray]:
         """The sorted distinct n-gram hashes of each text."""
@@ -162,36 +161,20 @@ def head_length(n: int, percent: int) -> int:
     return n - -(-n * percent // 100) + 1
 
 
-def bitmap(rows: DataFrame, key: str) -> np.ndarray:
-    """A bitmap of fixed size that has a set bit for every key of ``rows``: a
-    filter that lets too much through at worst."""
-    bit = F.pmod(F.xxhash64(key), F.lit(BITMAP_BITS))
-    words = rows.select(bit.alias("bit")).selectExpr("cast(bit div 64 as int) as w", "shiftleft(1L, cast(bit % 64 as int)) as b")
-    got = words.groupBy("w").agg(F.bit_or("b").alias("b")).toPandas()
-    out = np.zeros(BITMAP_BITS // 64, np.int64)
-    out[got["w"].to_numpy(np.int64)] = got["b"].to_numpy(np.int64)
-    return out.view(np.uint64)
-
-
-def _in_bitmap(bits: np.ndarray, at: np.ndarray) -> np.ndarray:
-    return (bits[at >> 6] >> (at & 63).astype(np.uint64)) & np.uint64(1) > 0
-
-
-def heads(docs: DataFrame, order, percent: int, wanted: DataFrame | None = None) -> DataFrame:
-    """(token, sig, n, pos, weight): the head of every set. With ``wanted``,
-    only tokens that a bitmap of it lets through."""
-    spark = docs.sparkSession
-    bits = spark.sparkContext.broadcast(bitmap(wanted, "token")) if wanted is not None else None
+def heads(docs: DataFrame, order, percent: int) -> DataFrame:
+    """(token, sig, n, pos, weight): the head of every set."""
 
     def run(batches):
         import pyarrow as pa
 
         shingler, done = Shingler(), set()
-        for _, _, _, texts in _batches(batches, 1):
+        for _, _, _, texts in _batches(batches, 0):
             rows = []
             for s in shingler.sets(texts):
+                if not len(s):
+                    continue
                 sig = signature(s)
-                if not len(s) or sig in done:
+                if sig in done:
                     continue
                 done.add(sig)
                 if len(done) > 500_000:
@@ -207,18 +190,7 @@ def heads(docs: DataFrame, order, percent: int, wanted: DataFrame | None = None)
                      pa.array(np.repeat(np.array([r[2] for r in rows], np.int32), k)), pa.array(pos), pa.array(np.repeat(np.array([r[3] for r in rows], np.float32), k))],
                     names=["token", "sig", "n", "pos", "weight"])
 
-    out = docs.select("doc_id", "text").mapInArrow(run, "token long, sig long, n int, pos int, weight float")
-    if bits is None:
-        return out
-
-    def pick(batches):
-        import pyarrow as pa
-
-        for batch in batches:
-            yield batch.filter(pa.array(_in_bitmap(bits.value, batch.column(5).to_numpy())))
-
-    slot = F.pmod(F.xxhash64("token"), F.lit(BITMAP_BITS))
-    return out.withColumn("slot", slot).mapInArrow(pick, "token long, sig long, n int, pos int, weight float, slot long").drop("slot")
+    return docs.select("text").mapInArrow(run, "token long, sig long, n int, pos int, weight float")
 
 
 def _possible(percent: int):
@@ -229,19 +201,16 @@ def _possible(percent: int):
 
 def overlaps(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, order) -> DataFrame:
     """(a, b, na, nb, common) for ``pairs(a, b, na, nb)``: partial overlaps
-    counted in each fragment of the order, then summed."""
-    spark = docs.sparkSession
+    counted in each fragment of the order, then summed; and the table of pieces."""
     ends = pairs.select(F.col("a").alias("sig")).union(pairs.select(F.col("b").alias("sig"))).distinct()
     reps = settle(ends.join(nodes.select("sig", "rep"), "sig"), "reps")
-    bits = spark.sparkContext.broadcast(bitmap(reps, "rep"))
 
     def run(batches):
         import pyarrow as pa
 
         shingler = Shingler()
         for batch in batches:
-            batch = batch.filter(pa.array(_in_bitmap(bits.value, batch.column(2).to_numpy())))
-            for _, _, _, texts in _batches([batch], 1):
+            for _, _, _, texts in _batches([batch], 0):
                 sig, frag, tokens = [], [], []
                 for s in shingler.sets(texts):
                     if not len(s):
@@ -256,18 +225,20 @@ def overlaps(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, order) -> Data
                     yield pa.RecordBatch.from_arrays(
                         [pa.array(sig, pa.int64()), pa.array(frag, pa.int32()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(tokens)))], names=["sig", "frag", "tokens"])
 
-    slot = F.pmod(F.xxhash64("doc_id"), F.lit(BITMAP_BITS)).alias("slot")
-    pieces = settle(docs.select("doc_id", "text", slot).mapInArrow(run, "sig long, frag int, tokens array<long>"), "pieces")
+    pieces = settle(bitmap_filter(docs.select("doc_id", "text"), "doc_id", reps, "rep").select("text").mapInArrow(run, "sig long, frag int, tokens array<long>"), "pieces")
     left = pairs.join(pieces.withColumnRenamed("sig", "a"), "a")
     both = left.join(pieces.select(F.col("sig").alias("b"), "frag", F.col("tokens").alias("others")), ["b", "frag"])
     part = both.select("a", "b", "na", "nb", "frag", F.size(F.array_intersect("tokens", "others")).alias("common"))
     once = part.groupBy("a", "b", "na", "nb", "frag").agg(F.max("common").alias("common"))
-    return once.groupBy("a", "b", "na", "nb").agg(F.sum("common").alias("common"))
+    return once.groupBy("a", "b", "na", "nb").agg(F.sum("common").alias("common")), pieces
 
 
 def links(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, order, percent: int) -> DataFrame:
     reach = F.col("common") * (100 + percent) >= (F.col("na") + F.col("nb")) * percent
-    return settle(overlaps(docs, nodes, pairs, order).where(reach).select("a", "b"), "found")
+    counted, pieces = overlaps(docs, nodes, pairs, order)
+    found = settle(counted.where(reach).select("a", "b"), "found")
+    release(docs.sparkSession, pieces)
+    return found
 
 
 def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
@@ -282,14 +253,18 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     order = spark.sparkContext.broadcast(Order(heavy["token"].to_numpy(np.int64).view(np.uint64), heavy["seen"].to_numpy(np.int64)))
     nodes = settle(sized.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("rep")), "nodes")
 
-    shared = settle(heads(docs, order, percent).groupBy("token").count().where("count > 1").select("token"), "shared")
-    members = settle(heads(docs, order, percent, shared).join(shared, "token"), "members")
+    release(spark)
+    head = settle(heads(docs, order, percent), "heads")
+    shared = settle(head.groupBy("token").count().where("count > 1").select("token"), "shared")
+    members = settle(bitmap_filter(head, "token", shared, "token").join(shared, "token"), "members")
+    release(spark, head, shared)
     hubs = members.groupBy("token").agg(
         F.max(F.struct("weight", "sig", "n", "pos")).alias("hub"), F.min("sig").alias("low"), F.max("sig").alias("high")).where("low < high")
     hubs = settle(hubs.select("token", F.col("hub.sig").alias("hub"), F.col("hub.n").alias("hub_n"), F.col("hub.pos").alias("hub_pos")), "hubs")
     star = members.join(hubs, "token").where("sig <> hub").select(
         F.col("hub").alias("a"), F.col("sig").alias("b"), F.col("hub_n").alias("na"), F.col("n").alias("nb"), F.col("hub_pos").alias("pa"), F.col("pos").alias("pb"))
     star = settle(star.where(_possible(percent)).select("a", "b", "na", "nb").distinct(), "star")
+    release(spark)
     found = links(docs, nodes, star, order, percent)
     first = settle(components(found), "comp")
 
@@ -300,6 +275,7 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     crowd = settle(crowd.select("token", F.col("top.comp").alias("top")), "crowd")
     left = placed.join(crowd, "token").select("token", F.col("sig").alias("a"), F.col("n").alias("na"), F.col("pos").alias("pa"), F.col("comp").alias("ca"), "top")
     minor = settle(left.where("ca <> top"), "minor")
+    release(spark, members)
     rest = left.select(F.col("token").alias("token_b"), F.col("a").alias("b"), F.col("na").alias("nb"), F.col("pa").alias("pb"), F.col("ca").alias("cb"), F.col("top").alias("top_b"))
     once = (F.col("cb") == F.col("top_b")) | (F.col("a") < F.col("b"))
     more = minor.join(settle(rest, "rest"), (F.col("token") == F.col("token_b")) & (F.col("ca") != F.col("cb")) & once & _possible(percent))
@@ -307,6 +283,7 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
                        F.when(F.col("a") > F.col("b"), F.col("nb")).otherwise(F.col("na")).alias("nb")).distinct()
     tried = star.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     more = settle(more.join(tried, ["a", "b"], "left_anti"), "more")
+    release(spark, placed, minor)
     comp = first
     if not more.isEmpty():
         extra = links(docs, nodes, more, order, percent)
