@@ -35,8 +35,8 @@ from .common import append_columns, table
 MODEL = "piece_bpe_32k.model"
 LIMIT = 4096
 CHUNK = 1 << 16
-MAX_TRANSITIONS = 200_000
-MAX_WORDS = 200_000
+MAX_TRANSITIONS = 800_000
+MAX_WORDS = 500_000
 BLANK = "▁"
 
 
@@ -109,7 +109,7 @@ class CountTransducer:
 
     def __init__(self, vocabulary: Vocabulary, max_transitions: int = MAX_TRANSITIONS):
         self.v, self.max_transitions = vocabulary, max_transitions
-        self.follows = lru_cache(maxsize=400_000)(self._follows)
+        self.follows = lru_cache(maxsize=300_000)(self._follows)
         self._reset()
 
     def _reset(self) -> None:
