@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES: list[str] = []
+MODULES: list[str] = ["plans.queries"]
 
 
 def _merged(attribute: str) -> dict:
