@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES = ["language_id", "ngram_join", "decontaminate", "mixing", "token_store", "token_count", "pii", "quality", "line_dedup"]
+MODULES = ["lm_score", "language_id", "ngram_join", "decontaminate", "mixing", "token_store", "token_count", "pii", "quality", "line_dedup"]
 
 
 def _merged(attribute: str) -> dict:
