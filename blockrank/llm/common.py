@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import atexit
 import gc
+import re
 import tempfile
 import uuid
 
@@ -69,9 +70,8 @@ def release(spark: SparkSession, *tables: DataFrame) -> None:
     """Delete settled tables that nothing reads any more, and let Spark drop
     the shuffle files of finished jobs now rather than at some later collection."""
     for t in tables:
-        for folder in {x.rsplit("/", 1)[0] for x in t.inputFiles()}:
-            if "/blockrank-" in folder:
-                _remove(spark, folder)
+        for folder in {m[0] for x in t.inputFiles() if (m := re.match(r".*/blockrank-[0-9a-f]{32}/[^/]+", x))}:
+            _remove(spark, folder)
     gc.collect()
     spark.sparkContext._jvm.System.gc()
 

@@ -29,6 +29,8 @@ A null doc_id never names a component unless all of its documents are null.
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -45,6 +47,7 @@ HEAVY_LIMIT = 1 << 19
 LOCAL_TOKENS, LOCAL_LEAST = 1_000_000, 3
 LIGHT_FRAGMENTS = 6
 FRAGMENTS = LIGHT_FRAGMENTS + 2
+FRAGMENTS_AT_ONCE = 2
 
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD], np.uint64)
 
@@ -225,12 +228,17 @@ def overlaps(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, order) -> Data
                     yield pa.RecordBatch.from_arrays(
                         [pa.array(sig, pa.int64()), pa.array(frag, pa.int32()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(tokens)))], names=["sig", "frag", "tokens"])
 
-    pieces = settle(bitmap_filter(docs.select("doc_id", "text"), "doc_id", reps, "rep").select("text").mapInArrow(run, "sig long, frag int, tokens array<long>"), "pieces")
-    left = pairs.join(pieces.withColumnRenamed("sig", "a"), "a")
-    both = left.join(pieces.select(F.col("sig").alias("b"), "frag", F.col("tokens").alias("others")), ["b", "frag"])
-    part = both.select("a", "b", "na", "nb", "frag", F.size(F.array_intersect("tokens", "others")).alias("common"))
-    once = part.groupBy("a", "b", "na", "nb", "frag").agg(F.max("common").alias("common"))
-    return once.groupBy("a", "b", "na", "nb").agg(F.sum("common").alias("common")), pieces
+    pieces = settle(bitmap_filter(docs.select("doc_id", "text"), "doc_id", reps, "rep").select("text").mapInArrow(run, "sig long, frag int, tokens array<long>"), "pieces", ["frag"])
+    parts = []
+    for f in range(0, FRAGMENTS, FRAGMENTS_AT_ONCE):  # what is shuffled at a time is these fragments only
+        some = pieces.where(F.col("frag").between(f, f + FRAGMENTS_AT_ONCE - 1))
+        left = pairs.join(some.withColumnRenamed("sig", "a"), "a")
+        both = left.join(some.select(F.col("sig").alias("b"), "frag", F.col("tokens").alias("others")), ["b", "frag"])
+        part = both.select("a", "b", "na", "nb", "frag", F.size(F.array_intersect("tokens", "others")).alias("common"))
+        parts.append(settle(part.groupBy("a", "b", "na", "nb", "frag").agg(F.max("common").alias("common")), "partial"))
+        release(docs.sparkSession)
+    counted = reduce(DataFrame.union, parts)
+    return counted.groupBy("a", "b", "na", "nb").agg(F.sum("common").alias("common")), pieces
 
 
 def links(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, order, percent: int) -> DataFrame:
