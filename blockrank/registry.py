@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES: list[str] = ["plans.queries", "baselines.queries"]
+MODULES: list[str] = ["plans.queries", "baselines.queries", "functions.surround"]
 
 
 def _merged(attribute: str) -> dict:
