@@ -25,6 +25,7 @@ An empty table gives an empty store.
 
 from __future__ import annotations
 
+import re
 import uuid
 
 import numpy as np
@@ -72,9 +73,15 @@ class WordEncoder:
     """Token ids by the tokenizers library, called for distinct words only.
 
     The vocabulary drops white space and never joins across it, so a text's
-    ids are those of its words; special strings hold no white space either.
+    ids are those of its words; special strings hold no white space either. It
+    lower-cases, and ends a run of letters or digits where punctuation begins:
+    so words are looked up in lower case (but in texts that may hold a special
+    string) and without the punctuation that closes them, which is a word of
+    its own here.
     """
 
+    _close = re.compile(rb"(?<=[a-z0-9])[.,!?;:]+(?=[\x20\x09-\x0D]|\Z)")
+
     def __init__(self, path: str):
         import os
 
@@ -83,7 +90,7 @@ class WordEncoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.flat, self.starts, self.counts = Growing(np.uint32), Growing(np.int64), Growing(np.int64)
-        self.index = WordIndex(self._learn, 100_000)
+        self.index = WordIndex(self._learn, 600_000)
 
     def _learn(self, words, first):
         if first:
@@ -100,7 +107,7 @@ class WordEncoder:
     def encode(self, texts: list[bytes], end_id: int) -> tuple[np.ndarray, np.ndarray]:
         """All ids, an end id after each text, and the ids of each text."""
         self.index.start_batch()
-        split = [t.split() for t in texts]
+        split = [(t if b"<|" in t else self._close.sub(rb" \g<0>", t.lower())).split() for t in texts]
         words = [w for s in split for w in s]
         at = self.index(words)
         counts = self.counts.view()[at] if len(words) else np.empty(0, np.int64)
@@ -113,6 +120,16 @@ class WordEncoder:
         return out.astype(np.uint32), sizes + 1
 
 
+_encoders: dict[str, WordEncoder] = {}
+
+
+def encoder_of(name: str) -> WordEncoder:
+    """The encoder of this worker, with the words it has met."""
+    if name not in _encoders:
+        _encoders[name] = WordEncoder(tokenizer_path(name))
+    return _encoders[name]
+
+
 def tokenizer_path(name: str) -> str:
     from blockrank import _tokenizer_assets
 
@@ -138,7 +155,7 @@ def write(docs: DataFrame, path: str, tokenizer: str = TOKENIZER, end_id: int =
         from pyspark import TaskContext
 
         part = TaskContext.get().partitionId()
-        encoder = WordEncoder(tokenizer_path(tokenizer))
+        encoder = encoder_of(tokenizer)
         rest, number, start, rank = np.empty(0, np.uint32), 0, 0, 0
         names = ["part", "number", "start", "n", "doc_id", "payload", "kind"]
 
