@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES: list[str] = ["plans.queries", "baselines.queries", "functions.surround", "plans.measures"]
+MODULES: list[str] = ["plans.queries", "baselines.queries", "functions.surround", "plans.measures", "streaming.replay"]
 
 
 def _merged(attribute: str) -> dict:
