@@ -185,3 +185,19 @@ def test_lm_score(spark, docs, none):
         text = next(t for i, t, *_ in ROWS if i == r["doc_id"])
         assert r["n_tokens"] == len(words(text)) + 1 and r["n_known"] == sum(w in train for w in words(text)) + 1 and r["score"] < 0
     assert lm_score.score(none, F.lit(False)).count() == 0
+
+
+def test_lm_score_of_long_words(spark, monkeypatch):
+    """What a long unbroken word holds counts to its end, whether words are looked up or joined."""
+    import random
+
+    from pyspark.sql import functions as F
+
+    rng = random.Random(5)
+    long = {i: "".join(rng.choice("abcdefghijklmnopqrstuvwxyz0123456789") for _ in range(n)) for i, n in ((101, 1000), (102, 4000))}
+    rows = [(i, PROSE) for i in range(20)] + list(long.items())
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"]: r["score"] for r in lm_score.score(docs, F.col("doc_id") > 100).collect()}
+    monkeypatch.setattr(lm_score, "FREQUENT", 1)
+    assert {r["doc_id"]: r["score"] for r in lm_score.score(docs, F.col("doc_id") > 100).collect()} == pytest.approx(got, rel=1e-5)
+    assert got[101] < -600 and 3.5 < got[102] / got[101] < 4.5
