@@ -201,3 +201,22 @@ def test_lm_score_of_long_words(spark, monkeypatch):
     monkeypatch.setattr(lm_score, "FREQUENT", 1)
     assert {r["doc_id"]: r["score"] for r in lm_score.score(docs, F.col("doc_id") > 100).collect()} == pytest.approx(got, rel=1e-5)
     assert got[101] < -600 and 3.5 < got[102] / got[101] < 4.5
+
+
+def test_lm_score_attends_inside_words():
+    """Every piece of one unbroken word is predicted from the pieces before it, near and far."""
+    import numpy as np
+
+    own = lm_score.Words(lm_score.MODEL)
+    at, n = own.read([("qzx" * 60).encode(), b"two words"])
+    before, after, sizes = lm_score._steps(*own.pieces(at, n))
+    assert sizes[0] > 60 and len(before) == len(after) == sizes.sum() and own.starts(at, n)[:2].tolist() == [0, sizes[0] - 1]
+    model = lm_score.Model.__new__(lm_score.Model)
+    rng = np.random.default_rng(1)
+    model.cls, model.attention = np.arange(own.size) % lm_score.CLASSES, lm_score.Attention()
+    model.vector, model.prior = rng.standard_normal((own.size, lm_score.WIDTH)).astype("f4"), np.zeros((own.size, lm_score.CLASSES), "f4")
+    model.attention.w["o"] = rng.standard_normal((lm_score.WIDTH, lm_score.CLASSES)).astype("f4")
+    whole = model.chances(before, after, sizes)
+    before[20] = 5  # a piece inside the word
+    changed = whole != model.chances(before, after, sizes)
+    assert not changed[:20].any() and changed[20:60].all() and not changed[sizes[0] :].any() and lm_score.CLASSES == 128
