@@ -220,3 +220,23 @@ def test_lm_score_attends_inside_words():
     before[20] = 5  # a piece inside the word
     changed = whole != model.chances(before, after, sizes)
     assert not changed[:20].any() and changed[20:60].all() and not changed[sizes[0] :].any() and lm_score.CLASSES == 128
+
+
+def test_lm_score_trains_on_whole_texts(spark, monkeypatch):
+    """Every piece of every training document is trained on in every round, and late words have classes of their company."""
+    rows = [(i, f"{PROSE} " * 80 + "zebra quilt " * 60 + "walrus quilt " * 60) for i in range(7)] + [(7, None), (None, "a b")]
+    train = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    own = lm_score.Words(lm_score.MODEL)
+    counts = lm_score._counts(train, own.size).groupBy("kind", "key").sum("n").withColumnRenamed("sum(n)", "n").cache()
+    monkeypatch.setattr(lm_score, "GROUP", 3)
+    model = lm_score.fit(train, counts, own.size)
+    _, sizes = own.pieces(*own.read([(t or "").encode() for _, t in rows]))
+    assert model.trained == [(sizes - 1).sum()] * lm_score.EPOCHS and abs(model.attention.w["o"]).max() > 0
+    monkeypatch.setattr(lm_score, "OWN_CLASS", 0)
+    monkeypatch.setattr(lm_score, "CLASSES", 2)
+    import numpy as np
+
+    near = np.zeros((9, 2))
+    near[:8] = [[9, 1], [1, 9], [1, 9], [9, 1], [9, 1], [1, 9], [1, 0], [1, 8]]  # one was seen once
+    cls = lm_score.Model(near.sum(1), np.zeros(0, int), near).cls
+    assert cls[0] == cls[3] == cls[4] and cls[1] == cls[2] == cls[5] == cls[7] != cls[0] and cls[6] == cls[0]
