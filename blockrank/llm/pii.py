@@ -6,7 +6,8 @@ the other, rewrite look-alike characters, spelled digits, and at/dot
 disguises. Each carries along, for every character of its output, the source
 span it came from, so whatever is detected in the end maps back to exact
 source positions. A span is added only if something in it was rewritten and it
-overlaps no plain span of its kind; plain spans always stay.
+does not lie inside a plain span of its kind; plain spans always stay, also
+where they are a fragment of an added one.
 
 A text with none of the triggers (look-alike characters, runs of digit words,
 at/dot words in a disguising place) is left as found by the plain patterns.
@@ -58,6 +59,7 @@ DIGIT_WORDS = {
 }
 AT_WORDS = ("at", "arroba", "arobase", "klammeraffe")
 DOT_WORDS = ("dot", "punto", "point", "punkt")
+MAIL_HOSTS = ("gmail.com", "googlemail.com", "hotmail.com", "outlook.com", "yahoo.com", "icloud.com", "aol.com", "gmx.de", "gmx.net", "web.de", "proton.me", "protonmail.com")
 PLUS_WORDS = ("plus", "más")
 MANY_WORDS = {"double": 2, "triple": 3}
 
@@ -170,12 +172,12 @@ class Deobfuscator:
         self.alike_re = re.compile(f"[{_char_class(self.alike)}]")
         # unseen characters and accents of ordinary text alone are no reason to look closer
         words = _any(DIGIT_WORDS)
-        unit = rf"(?:(?:{_any(MANY_WORDS)})[ \t]+)?(?:{words}|[0-9])"
+        unit = rf"(?:(?:{_any(MANY_WORDS)})[ \t]+)?(?:{words}|[0-9]+)"
         gap = r"(?:[ \t]*[-,/][ \t]*|[ \t]+|[ \t]*\.[ \t]*)"
         dotted = rf"(?:[ \t]+(?:{_any(DOT_WORDS)})[ \t]+|{gap})"
-        self.run_re = re.compile(rf"(?<!\w)(?:(?:{_any(PLUS_WORDS)})[ \t]+|\+[ \t]*)?{unit}(?:{dotted}{unit}){{3,}}(?!\w)", re.I)
-        self.word_re = re.compile(rf"(?P<plus>{_any(PLUS_WORDS)}|\+)|(?:(?P<many>{_any(MANY_WORDS)})[ \t]+)?(?:(?P<word>{words})|(?P<digit>[0-9]))|(?P<dot>{_any(DOT_WORDS)})", re.I)
-        self.pair_re = re.compile(rf"\b(?:{words})\b[ \t,.\-/]+(?:{words}|{_any(MANY_WORDS)})\b")
+        self.run_re = re.compile(rf"(?<!\w)(?:(?:{_any(PLUS_WORDS)})[ \t]+|\+[ \t]*)?{unit}(?:{dotted}{unit}){{2,}}(?!\w)", re.I)
+        self.word_re = re.compile(rf"(?P<plus>{_any(PLUS_WORDS)}|\+)|(?:(?P<many>{_any(MANY_WORDS)})[ \t]+)?(?:(?P<word>{words})|(?P<digit>[0-9]+))|(?P<dot>{_any(DOT_WORDS)})", re.I)
+        self.pair_re = re.compile(rf"\b(?:{words})\b[ \t,.\-/]+(?:{words}|{_any(MANY_WORDS)})\b|\b(?:{words})\b[ \t,.\-/]+[0-9]|[0-9][ \t,.\-/]+(?:{words}|{_any(MANY_WORDS)})\b")
         box = r"[ \t]*[\[({{<][ \t]*(?:{})[ \t]*[\])}}>][ \t]*"
         self.boxed_at = re.compile(box.format(_any(AT_WORDS) + "|@"), re.I)
         self.boxed_dot = re.compile(box.format(_any(DOT_WORDS) + r"|\."), re.I)
@@ -186,11 +188,16 @@ class Deobfuscator:
         self.mail_re = re.compile(rf"(?<![A-Za-z0-9._%+-])[A-Za-z0-9_%+-]*?[A-Za-z0-9](?:{dot}{name}?[A-Za-z0-9])*{at}{part}(?:{dot}{part})+", re.I)
         self.joint_re = re.compile(rf"(?P<at>[ \t]*@[ \t]*|[ \t_-]+(?:{_any(AT_WORDS)})[ \t_-]+)|(?P<dot>[ \t]*\.[ \t]*|[ \t_-]+(?:{_any(DOT_WORDS)})[ \t_-]+)", re.I)
         self.said_ip = re.compile(rf"(?<![0-9.])[0-9]{{1,3}}(?:[ \t]*(?:{_any(DOT_WORDS)}|\.)[ \t]*[0-9]{{1,3}}){{3}}(?![0-9.])", re.I)
-        self.mail_hint = re.compile(rf"\b(?:{_any(DOT_WORDS)})\b|[ \t]@|@[ \t]")
+        self.mail_hint = re.compile(rf"\b(?:{_any(DOT_WORDS)})\b|[ \t]@|@[ \t]|[a-z0-9][ \t_-]+(?:{_any(AT_WORDS)})[ \t_-]+[a-z0-9-]+\.")
+        # a said "at" between plain dots: the local part has a letter and a joint or digit, or the domain is one of mail
+        self.shape_re = re.compile(rf"(?:(?=[^@]*[a-z])[^@]*[a-z0-9][._+0-9][^@]*@[^@]*\.[a-z]{{2,}}|[^@]+@(?:{_any(MAIL_HOSTS)}))", re.I)
 
     def _digits(self, m: re.Match):
-        said = sum(1 for x in self.word_re.finditer(m.group()) if x["word"])
-        if said < 3:
+        units = [x for x in self.word_re.finditer(m.group()) if x["word"] or x["digit"]]
+        said = sum(1 for x in units if x["word"])
+        length = sum(len(x["digit"] or "0") * MANY_WORDS.get((x["many"] or "").lower(), 1) for x in units)
+        # three words, or one and a number long enough to be an identifier
+        if not said or said < 3 and length < 7 or len(units) < 4 and length < 7:
             return None
         pieces = []
         for x in self.word_re.finditer(m.group()):
@@ -224,9 +231,9 @@ class Deobfuscator:
             upto = b
         if ats != 1 or not (dot_said or at_said):
             return None
-        if at_said and "@" not in m.group() and not dot_said:
-            return None  # "look at example.com" is ordinary prose
         pieces += [(self.now[i], i, i + 1) for i in range(upto, m.end())]
+        if at_said and "@" not in m.group() and not dot_said and not self.shape_re.fullmatch("".join(p for p, _, _ in pieces)):
+            return None  # "look at example.com" is ordinary prose
         return pieces
 
     def added(self, text: str, plain: list[tuple[str, int, int]]) -> list[tuple[str, int, int]]:
@@ -252,13 +259,15 @@ class Deobfuscator:
         found = plain_spans(traced.text)
         if spoken:  # a number dictated digit by digit is a phone number without its plus
             for m in re.finditer(r"(?<![0-9+])[0-9]{9,15}(?![0-9])", traced.text):
-                if all(traced.new[m.start() : m.end()]) and traced.end[m.end() - 1] - traced.start[m.start()] >= 3 * (m.end() - m.start()) and not luhn(m.group()):
+                s, e = traced.start[m.start()], traced.end[m.end() - 1]
+                said = e - s >= 3 * (m.end() - m.start()) or sum(1 for x in self.word_re.finditer(text, s, e) if x["word"]) >= 3
+                if said and all(traced.new[m.start() : m.end()]) and not luhn(m.group()):
                     found.append(("phone", m.start(), m.end()))
         out = []
         for kind, a, b in found:
             if any(traced.new[a:b]) or traced.end[b - 1] - traced.start[a] != b - a:
                 s, e = traced.start[a], traced.end[b - 1]
-                if not any(k == kind and s < y and x < e for k, x, y in plain):
+                if not any(k == kind and x <= s and e <= y for k, x, y in plain):
                     out.append((kind, s, e))
         return out
 

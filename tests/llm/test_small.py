@@ -240,3 +240,16 @@ def test_lm_score_trains_on_whole_texts(spark, monkeypatch):
     near[:8] = [[9, 1], [1, 9], [1, 9], [9, 1], [9, 1], [1, 9], [1, 0], [1, 8]]  # one was seen once
     cls = lm_score.Model(near.sum(1), np.zeros(0, int), near).cls
     assert cls[0] == cls[3] == cls[4] and cls[1] == cls[2] == cls[5] == cls[7] != cls[0] and cls[6] == cls[0]
+
+
+@pytest.mark.parametrize("text,kind,want", [
+    ("to j\u043ehn@example.com now", "email", "j\u043ehn@example.com"), ("to ann@example.c\u043em now", "email", "ann@example.c\u043em"),
+    ("call +1 202 555 01\uff14\uff12 now", "phone", "+1 202 555 01\uff14\uff12"), ("call plus one five five five 0123 now", "phone", None), ("call plus one two five five five 0123 4 now", "phone", "plus one two five five five 0123 4"),
+    ("call two zero two five five five 0123 now", "phone", "two zero two five five five 0123"), ("to john.doe at example.com now", "email", "john.doe at example.com"), ("to john at gmail.com now", "email", "john at gmail.com"),
+    ("stay at example.com", "email", None), ("version 2.0 at example.com", "email", None), ("in two 2019 and 2020", "phone", None),
+])
+def test_pii_spans_beyond_fragments(text, kind, want):
+    plain = pii.plain_spans(text)
+    got = pii.Deobfuscator().added(text, plain)
+    assert [(k, text[a:b]) for k, a, b in got] == ([(kind, want)] if want else [])
+    assert not set(got) & set(plain)
