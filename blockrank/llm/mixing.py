@@ -187,9 +187,9 @@ def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, repeats: int = R
     return out.withColumn("taken", F.col("size") * (F.col("passes") + once)).drop("pattern", "order", "cell", "passes", "bound", "more")
 
 
-def sized(docs: DataFrame) -> DataFrame:
+def sized(docs: DataFrame, *keep: str) -> DataFrame:
     """doc_id, size and sources of ``docs(doc_id, text, source)``."""
-    return docs.select("doc_id", F.regexp_count(F.coalesce("text", F.lit("")), F.lit(WORD_RE)).alias("size"), F.array("source").alias("sources"))
+    return docs.select("doc_id", *keep, F.regexp_count(F.coalesce("text", F.lit("")), F.lit(WORD_RE)).alias("size"), F.array("source").alias("sources"))
 
 
 def op3_mixing(spark, sf_dir: str) -> DataFrame:

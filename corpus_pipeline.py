@@ -26,31 +26,38 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return judged.where(F.col("lang_pred") != UND).select(*(F.col(renamed.get(c, c)).alias(c) for c in docs.columns))
 
 
+def _keyed(docs: DataFrame) -> DataFrame:
+    """``docs`` with ``_row``, a key of its own for each row. Written down, as ids may be null or repeat and a number worked out twice may differ."""
+    return settle(docs.withColumn("_row", F.monotonically_increasing_id()), "keyed")
+
+
 def near_duplicate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of the smallest doc_id of each class of near
-    duplicates, and one row where rows repeat that doc_id."""
-    classes = settle(near_duplicates(docs.select("doc_id", "text")), "classes")
-    dropped = settle(classes.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("_gone")).distinct(), "dropped")
-    repeated = settle(classes.groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("_many")), "repeated")
-    kept = docs.join(dropped, F.col("doc_id").eqNullSafe(F.col("_gone")), "left_anti")
-    if repeated.isEmpty():
-        return kept
-    many = F.col("doc_id").eqNullSafe(F.col("_many"))
-    return kept.join(repeated, many, "left_anti").union(kept.join(repeated, many, "left_semi").dropDuplicates(["doc_id"]))
+    """Keeps one row of each class of near duplicates, that of the smallest
+    doc_id (a null id only where there is no other). Rows are told apart by
+    themselves: rows that share a doc_id but not their text all stay."""
+    keyed = _keyed(docs)
+    classes = near_duplicates(keyed.select(F.col("_row").alias("doc_id"), "text")).where("component_id is not null").select(F.col("doc_id").alias("_row"), F.col("component_id").alias("_class"))
+    shared = settle(classes, "classes")
+    many = shared.groupBy("_class").count().where("count > 1").select("_class")
+    rows = shared.join(many, "_class").join(keyed.select("_row", "doc_id"), "_row")
+    first = rows.groupBy("_class").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "_row"))["_row"].alias("_first"))
+    dropped = settle(rows.join(first, "_class").where("_row <> _first").select("_row"), "dropped")
+    return keyed.join(dropped, "_row", "left_anti").select(*docs.columns)
 
 
 def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents that hold a passage of the benchmark."""
-    judged = decontaminate(docs.select("doc_id", "text"), table(spark, sf_dir, "benchmark"))
-    hit = settle(judged.where("contaminated").select(F.col("doc_id").alias("_hit")).distinct(), "hit")
-    return docs.join(hit, F.col("doc_id").eqNullSafe(F.col("_hit")), "left_anti")
+    """Drops the rows that hold a passage of the benchmark, each by its own text."""
+    keyed = _keyed(docs)
+    judged = decontaminate(keyed.select(F.col("_row").alias("doc_id"), "text"), table(spark, sf_dir, "benchmark"))
+    hit = settle(judged.where("contaminated").select(F.col("doc_id").alias("_row")), "hit")
+    return keyed.join(hit, "_row", "left_anti").select(*docs.columns)
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Gives each document as often as the mix takes it: not at all, once or twice."""
-    taken = mix(sized(docs)).where("taken > 0").select(F.col("doc_id").alias("_taken"), F.expr("cast(taken div size as int)").alias("_times"))
-    taken = settle(taken.groupBy("_taken").agg(F.max("_times").alias("_times")), "taken")
-    rows = docs.join(taken, F.col("doc_id").eqNullSafe(F.col("_taken")))
+    keyed = _keyed(docs)
+    taken = settle(mix(sized(keyed, "_row")).where("taken > 0").select("_row", F.expr("cast(taken div size as int)").alias("_times")), "taken")
+    rows = keyed.join(taken, "_row")
     return rows.withColumn("_copy", F.explode(F.expr("sequence(1, _times)"))).select(*docs.columns)
 
 
