@@ -22,6 +22,7 @@ import hashlib
 import re
 import unicodedata
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -32,7 +33,8 @@ KINDS = ("email", "ip", "card", "phone")
 
 _LOCAL = re.compile(r"[A-Za-z0-9._%+-]+")
 _MAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
-_IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
+# a match never begins inside a run of digits, as it would then begin further left: said here, so that long runs are read once
+_IP = re.compile(r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}")
 _CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _LOCAL_CHARS = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -118,7 +120,7 @@ def plain_spans(text: str) -> list[tuple[str, int, int]]:
             done = m.end()
         at = text.find("@", max(at + 1, done))
     for m in _IP.finditer(text):
-        if all(len(x.lstrip("0")) <= 3 and int(x) <= 255 for x in m.group().split(".") if x.strip("0")):
+        if all(len(x) <= 3 and int(x or "0") <= 255 for x in (part.lstrip("0") for part in m.group().split("."))):
             out.append(("ip", m.start(), m.end()))
     for m in _CARD.finditer(text):
         if 12 <= m.end() - m.start():
@@ -137,31 +139,40 @@ class Traced:
 
     def __init__(self, text: str):
         self.text = text
-        self.start, self.end = list(range(len(text))), list(range(1, len(text) + 1))
-        self.new = [False] * len(text)
+        self.start = np.arange(len(text), dtype=np.int32)
+        self.end = self.start + np.int32(1)
+        self.new = np.zeros(len(text), bool)
 
     def rewrite(self, pattern: re.Pattern, output) -> None:
         """Replace every match by ``output(match)``: pieces of (text, place, end
         place), places in the text before; None keeps the match."""
-        parts, start, end, new, upto = [], [], [], [], 0
+        parts, take, ends, new, upto = [], [], [], [], 0
+
+        def keep(stop):
+            if stop > upto:
+                at = np.arange(upto, stop, dtype=np.int32)
+                parts.append(self.text[upto:stop])
+                take.append(at)
+                ends.append(at)
+                new.append(self.new[upto:stop])
+
         for m in pattern.finditer(self.text):
             pieces = output(m)
             if pieces is None or m.start() < upto:
                 continue
-            parts.append(self.text[upto : m.start()])
-            start += self.start[upto : m.start()]
-            end += self.end[upto : m.start()]
-            new += self.new[upto : m.start()]
-            for piece, a, b in pieces:
-                parts.append(piece)
-                start += [self.start[a]] * len(piece)
-                end += [self.end[b - 1]] * len(piece)
-                new += [True] * len(piece)
+            keep(m.start())
+            pieces = [x for x in pieces if x[0]]
+            n = [len(piece) for piece, _, _ in pieces]
+            parts += [piece for piece, _, _ in pieces]
+            take.append(np.repeat(np.array([a for _, a, _ in pieces], np.int32), n))
+            ends.append(np.repeat(np.array([b - 1 for _, _, b in pieces], np.int32), n))
+            new.append(np.ones(sum(n), bool))
             upto = m.end()
-        if parts:
-            parts.append(self.text[upto:])
+        if upto:
+            keep(len(self.text))
             self.text = "".join(parts)
-            self.start, self.end, self.new = start + self.start[upto:], end + self.end[upto:], new + self.new[upto:]
+            self.start, self.end = self.start[np.concatenate(take)], self.end[np.concatenate(ends)]
+            self.new = np.concatenate(new)
 
 
 class Deobfuscator:
@@ -178,17 +189,21 @@ class Deobfuscator:
         self.run_re = re.compile(rf"(?<!\w)(?:(?:{_any(PLUS_WORDS)})[ \t]+|\+[ \t]*)?{unit}(?:{dotted}{unit}){{2,}}(?!\w)", re.I)
         self.word_re = re.compile(rf"(?P<plus>{_any(PLUS_WORDS)}|\+)|(?:(?P<many>{_any(MANY_WORDS)})[ \t]+)?(?:(?P<word>{words})|(?P<digit>[0-9]+))|(?P<dot>{_any(DOT_WORDS)})", re.I)
         self.pair_re = re.compile(rf"\b(?:{words})\b[ \t,.\-/]+(?:{words}|{_any(MANY_WORDS)})\b|\b(?:{words})\b[ \t,.\-/]+[0-9]|[0-9][ \t,.\-/]+(?:{words}|{_any(MANY_WORDS)})\b")
-        box = r"[ \t]*[\[({{<][ \t]*(?:{})[ \t]*[\])}}>][ \t]*"
+        box = r"[ \t]{{0,8}}[\[({{<][ \t]{{0,8}}(?:{})[ \t]{{0,8}}[\])}}>][ \t]{{0,8}}"
         self.boxed_at = re.compile(box.format(_any(AT_WORDS) + "|@"), re.I)
         self.boxed_dot = re.compile(box.format(_any(DOT_WORDS) + r"|\."), re.I)
-        name = r"[A-Za-z0-9_%+-]+"
-        dot = rf"(?:\.|[ \t]+\.[ \t]+|[ \t_-]+(?:{_any(DOT_WORDS)})[ \t_-]+)"
-        at = rf"(?:@|[ \t]+@[ \t]+|[ \t_-]+(?:{_any(AT_WORDS)})[ \t_-]+)"
-        part = r"[A-Za-z0-9]+(?:-[A-Za-z0-9]+)*"
-        self.mail_re = re.compile(rf"(?<![A-Za-z0-9._%+-])[A-Za-z0-9_%+-]*?[A-Za-z0-9](?:{dot}{name}?[A-Za-z0-9])*{at}{part}(?:{dot}{part})+", re.I)
-        self.joint_re = re.compile(rf"(?P<at>[ \t]*@[ \t]*|[ \t_-]+(?:{_any(AT_WORDS)})[ \t_-]+)|(?P<dot>[ \t]*\.[ \t]*|[ \t_-]+(?:{_any(DOT_WORDS)})[ \t_-]+)", re.I)
-        self.said_ip = re.compile(rf"(?<![0-9.])[0-9]{{1,3}}(?:[ \t]*(?:{_any(DOT_WORDS)}|\.)[ \t]*[0-9]{{1,3}}){{3}}(?![0-9.])", re.I)
-        self.mail_hint = re.compile(rf"\b(?:{_any(DOT_WORDS)})\b|[ \t]@|@[ \t]|[a-z0-9][ \t_-]+(?:{_any(AT_WORDS)})[ \t_-]+[a-z0-9-]+\.")
+        # Every place of an address is read in one way only: a said at or dot is never part of a name. That, bounded
+        # runs (64 and 63 characters are the most a name and a label may have) and possessive repeats keep it linear.
+        said = r"[ \t_-]{{1,8}}+(?:{})[ \t_-]{{1,8}}+"
+        said_at, said_dot = said.format(_any(AT_WORDS)), said.format(_any(DOT_WORDS))
+        dot = rf"(?:\.|[ \t]{{1,8}}+\.[ \t]{{1,8}}+|{said_dot})"
+        at = rf"(?:@|[ \t]{{1,8}}+@[ \t]{{1,8}}+|{said_at})"
+        name = rf"(?:(?!{said_dot}|{said_at})[A-Za-z0-9_%+-]){{1,64}}+(?<=[A-Za-z0-9])"
+        part = rf"[A-Za-z0-9](?:(?!{said_dot})-{{0,8}}[A-Za-z0-9]){{0,62}}+"
+        self.mail_re = re.compile(rf"(?<![A-Za-z0-9._%+-]){name}(?:{dot}{name}){{0,8}}+{at}{part}(?:{dot}{part}){{1,8}}+", re.I)
+        self.joint_re = re.compile(rf"(?P<at>[ \t]*@[ \t]*|{said_at})|(?P<dot>[ \t]*\.[ \t]*|{said_dot})", re.I)
+        self.said_ip = re.compile(rf"(?<![0-9.])[0-9]{{1,3}}(?:[ \t]{{0,8}}(?:{_any(DOT_WORDS)}|\.)[ \t]{{0,8}}[0-9]{{1,3}}){{3}}(?![0-9.])", re.I)
+        self.mail_hint = re.compile(rf"\b(?:{_any(DOT_WORDS)})\b|[_-](?:{_any(DOT_WORDS)})[_-]|[ \t]@|@[ \t]|[a-z0-9][ \t_-]+(?:{_any(AT_WORDS)})[ \t_-]+[a-z0-9-]+\.")
         # a said "at" between plain dots: the local part has a letter and a joint or digit, or the domain is one of mail
         self.shape_re = re.compile(rf"(?:(?=[^@]*[a-z])[^@]*[a-z0-9][._+0-9][^@]*@[^@]*\.[a-z]{{2,}}|[^@]+@(?:{_any(MAIL_HOSTS)}))", re.I)
 
@@ -259,14 +274,14 @@ class Deobfuscator:
         found = plain_spans(traced.text)
         if spoken:  # a number dictated digit by digit is a phone number without its plus
             for m in re.finditer(r"(?<![0-9+])[0-9]{9,15}(?![0-9])", traced.text):
-                s, e = traced.start[m.start()], traced.end[m.end() - 1]
+                s, e = int(traced.start[m.start()]), int(traced.end[m.end() - 1])
                 said = e - s >= 3 * (m.end() - m.start()) or sum(1 for x in self.word_re.finditer(text, s, e) if x["word"]) >= 3
-                if said and all(traced.new[m.start() : m.end()]) and not luhn(m.group()):
+                if said and traced.new[m.start() : m.end()].all() and not luhn(m.group()):
                     found.append(("phone", m.start(), m.end()))
         out = []
         for kind, a, b in found:
-            if any(traced.new[a:b]) or traced.end[b - 1] - traced.start[a] != b - a:
-                s, e = traced.start[a], traced.end[b - 1]
+            s, e = int(traced.start[a]), int(traced.end[b - 1])
+            if traced.new[a:b].any() or e - s != b - a:
                 if not any(k == kind and x <= s and e <= y for k, x, y in plain):
                     out.append((kind, s, e))
         return out
