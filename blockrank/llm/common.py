@@ -7,7 +7,6 @@ this subpackage.
 from __future__ import annotations
 
 import atexit
-import gc
 import re
 import tempfile
 import uuid
@@ -67,13 +66,10 @@ def settle(df: DataFrame, name: str = "t", partition_by: list[str] | None = None
 
 
 def release(spark: SparkSession, *tables: DataFrame) -> None:
-    """Delete settled tables that nothing reads any more, and let Spark drop
-    the shuffle files of finished jobs now rather than at some later collection."""
+    """Delete settled tables that nothing reads any more."""
     for t in tables:
         for folder in {m[0] for x in t.inputFiles() if (m := re.match(r".*/blockrank-[0-9a-f]{32}/[^/]+", x))}:
             _remove(spark, folder)
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
 
 
 BITMAP_BITS = 1 << 25

@@ -1,25 +1,31 @@
 """Exact Jaccard join on word 5-gram sets by vertical partitioning, and its components.
 
-All n-grams have one global order: the frequent ones last. The order is cut
-into fragments; a document's set is held as one piece for each fragment,
-partial overlaps are counted fragment by fragment and summed for each pair.
-Pairs to count come from the head of each set in the global order: two sets
-that reach the threshold share an n-gram in their heads, whatever the order,
-so nothing is lost.
+All n-grams have one global order: those no other set has first, then by how
+many have them, the frequent ones of the whole corpus last. The order is cut
+into fragments; partial overlaps are counted fragment by fragment and summed
+for each pair.
 
-Copies and crowds, without all pairs of a group:
+Which pairs to count is found without pairs of a group:
 
 * documents with equal sets become one node first;
+* screening: some fragments are counted for all nodes. A set that reaches the
+  threshold with any other leaves at most a quarter of its n-grams unshared, so
+  a set with more than that unshared in these fragments alone is done;
+* for the sets that are left all n-grams are counted, which gives the order.
+  Two sets that reach the threshold share an n-gram in their heads (their first
+  quarter and one more). A set whose unshared n-grams fill its head is done; so
+  is an n-gram of a head that lies too late for the sizes of all its partners;
 * of the nodes that share a head n-gram, each is first compared with one hub
   only (the node whose n-grams are most frequent, typically the original of a
   group of near copies). The links found give components;
 * then nodes that share a head n-gram but not yet a component are compared
   with each other. Pairs inside a component cannot change it, so the
-  components are exact.
+  components are exact. Copies with edits of their own do not meet here: their
+  edits come first in the order, and what they share lies too late.
 
-The frequency table that orders n-grams is bounded (``HEAVY_LIMIT``) and
-affects speed only. N-grams are 64-bit hashes of their words; a node is the
-64-bit hash of its sorted set.
+The frequency table of the corpus is bounded (``HEAVY_LIMIT``) and affects
+speed only. N-grams are 64-bit hashes of their words; a node is the 64-bit
+hash of its sorted set.
 
 Defined results: null, empty and blank texts have an empty set, no links and
 themselves as component. Fewer words than five: the whole sequence is the one
@@ -29,10 +35,8 @@ A null doc_id never names a component unless all of its documents are null.
 
 from __future__ import annotations
 
-from functools import reduce
-
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..shipping import ship
@@ -45,9 +49,10 @@ PERCENT = 75
 HEAVY_LIMIT = 1 << 19
 #: N-grams of one local count, and how often one must occur there to be reported.
 LOCAL_TOKENS, LOCAL_LEAST = 1_000_000, 3
-LIGHT_FRAGMENTS = 6
-FRAGMENTS = LIGHT_FRAGMENTS + 2
-FRAGMENTS_AT_ONCE = 2
+#: Fragments of n-grams that are not in the table, by hash; those of the table make two more.
+LIGHT_FRAGMENTS = 8
+#: Fragments counted for all sets: an unshared quarter shows in them where about two thirds of a set are unshared.
+SCREENED = 3
 
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD], np.uint64)
 
@@ -164,36 +169,97 @@ def head_length(n: int, percent: int) -> int:
     return n - -(-n * percent // 100) + 1
 
 
+def _distinct_sets(batches, shingler: Shingler):
+    """The sets of an Arrow stream of texts, equal ones of a task mostly once, with their signatures."""
+    done = set()
+    for _, _, _, texts in _batches(batches, 0):
+        found = []
+        for s in shingler.sets(texts):
+            if len(s) and (sig := signature(s)) not in done:
+                done.add(sig)
+                found.append((s, sig))
+        if len(done) > 500_000:
+            done = set()
+        if found:
+            yield found
+
+
+def _repeated(values, lengths, dtype):
+    return np.repeat(np.array(values, dtype), lengths)
+
+
+def screened(docs: DataFrame, order, percent: int) -> DataFrame:
+    """(sig) of the sets that the first fragments cannot rule out."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        for found in _distinct_sets(batches, Shingler()):
+            rows = []
+            for s, sig in found:
+                few = s[: np.searchsorted(s, np.uint64((SCREENED << 64) // LIGHT_FRAGMENTS))]
+                few = few[order.value.frequency(few) == 0]
+                need = len(few) - (head_length(len(s), percent) - 1)
+                if need <= 0:  # nothing can rule it out: a row of its own says so, where its n-grams may all be unshared
+                    few, need = np.append(few, np.array([sig], np.int64).view(np.uint64)), 0
+                rows.append((few, sig, need))
+            n = [len(r[0]) for r in rows]
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(np.concatenate([r[0] for r in rows]).view(np.int64)), pa.array(_repeated([r[1] for r in rows], n, np.int64)), pa.array(_repeated([r[2] for r in rows], n, np.int32))], names=["token", "sig", "need"])
+
+    found = docs.select("text").mapInArrow(run, "token long, sig long, need int")
+    by_token = Window.partitionBy("token").orderBy("sig")  # not in the table, so of bounded share: no window is large
+    everyone = by_token.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    listed = found.select("sig", "need", F.first("sig").over(everyone).alias("low"), F.last("sig").over(everyone).alias("high"), F.lag("sig").over(by_token).alias("same"))
+    shared = listed.where("need = 0 or (low < high and not (sig <=> same))").groupBy("sig").agg(F.count("*").alias("k"), F.max("need").alias("need"))
+    return shared.where("k >= need").select("sig")
+
+
 def heads(docs: DataFrame, order, percent: int) -> DataFrame:
-    """(token, sig, n, pos, weight): the head of every set."""
+    """(token, sig, n, pos, weight): the head of every set, but for n-grams that no other set has."""
 
     def run(batches):
         import pyarrow as pa
 
-        shingler, done = Shingler(), set()
-        for _, _, _, texts in _batches(batches, 0):
+        names = ["token", "sig", "n", "light", "pos", "heavy"]
+        for found in _distinct_sets(batches, Shingler()):
             rows = []
-            for s in shingler.sets(texts):
-                if not len(s):
-                    continue
-                sig = signature(s)
-                if sig in done:
-                    continue
-                done.add(sig)
-                if len(done) > 500_000:
-                    done = set()
+            for s, sig in found:
                 freq = order.value.frequency(s)
-                by = np.lexsort((s, freq))[: head_length(len(s), percent)]
-                rows.append((s[by], sig, len(s), float(np.log2(1.0 + freq).mean())))
-            if rows:
-                k = np.array([len(r[0]) for r in rows])
-                pos = np.concatenate([np.arange(x, dtype=np.int32) for x in k])
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.concatenate([r[0] for r in rows]).view(np.int64)), pa.array(np.repeat(np.array([r[1] for r in rows], np.int64), k)),
-                     pa.array(np.repeat(np.array([r[2] for r in rows], np.int32), k)), pa.array(pos), pa.array(np.repeat(np.array([r[3] for r in rows], np.float32), k))],
-                    names=["token", "sig", "n", "pos", "weight"])
-
-    return docs.select("text").mapInArrow(run, "token long, sig long, n int, pos int, weight float")
+                few = s[freq == 0]
+                many, seen = s[freq > 0], freq[freq > 0]
+                late = many[np.lexsort((many, seen))[: max(0, head_length(len(s), percent) - len(few))]]
+                rows.append((np.concatenate([few, late]), sig, len(s), len(few), np.concatenate([np.full(len(few), -1), len(few) + np.arange(len(late))]), float(np.log2(1.0 + seen).sum())))
+            n = [len(r[0]) for r in rows]
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(np.concatenate([r[0] for r in rows]).view(np.int64)), *(pa.array(_repeated([r[i] for r in rows], n, t)) for i, t in ((1, np.int64), (2, np.int32), (3, np.int32))),
+                 pa.array(np.concatenate([r[4] for r in rows]).astype(np.int32)), pa.array(_repeated([r[5] for r in rows], n, np.float32))], names=names)
+
+    found = settle(docs.select("text").mapInArrow(run, "token long, sig long, n int, light int, pos int, heavy float"), "ngrams")
+    by_token = Window.partitionBy("token").orderBy("sig")
+    everyone = by_token.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    light = found.where("pos < 0").select("token", "sig", "n", "light", "heavy", F.first("sig").over(everyone).alias("low"), F.last("sig").over(everyone).alias("high"),
+                                           F.lag("sig").over(by_token).alias("same"), F.count("*").over(everyone).alias("c"))
+    shared = light.where("low < high and not (sig <=> same)").select("token", "sig", "n", "light", "heavy", "c")
+    in_set = Window.partitionBy("sig").orderBy("c", "token")
+    whole = in_set.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    placed = shared.select("token", "sig", "n", (F.col("light") - F.count("*").over(whole) + F.row_number().over(in_set) - 1).cast("int").alias("pos"),
+                           ((F.col("heavy") + F.sum(F.log2("c")).over(whole)) / F.col("n")).cast("float").alias("weight"))
+    placed = placed.where(F.col("pos") <= F.col("n") - F.ceil(F.col("n") * percent / 100))
+    late = found.where("pos >= 0").select("token", "sig", "n", "pos", (F.col("heavy") / F.col("n")).cast("float").alias("weight")).distinct()
+    return placed.union(late)
+
+
+def _room(percent: int):
+    """The size up to which a set can reach the threshold with this one, if they share nothing before this place."""
+    return F.expr(f"((n - pos) * {100 + percent} - n * {percent}) div {percent}")
+
+
+def _with_partners(members: DataFrame, percent: int) -> DataFrame:
+    """Places that some other set of the n-gram allows: early enough for the smallest, large enough for the earliest."""
+    least = members.groupBy("token").agg(F.min("n").alias("least"), F.max(_room(percent)).alias("most"), F.min("sig").alias("low"), F.max("sig").alias("high"))
+    least = least.where("low < high and least <= most").select("token", "least", "most")
+    return members.join(least, "token").where((F.col("least") <= _room(percent)) & (F.col("n") <= F.col("most"))).drop("least", "most")
 
 
 def _possible(percent: int):
@@ -229,15 +295,11 @@ def overlaps(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, order) -> Data
                         [pa.array(sig, pa.int64()), pa.array(frag, pa.int32()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(tokens)))], names=["sig", "frag", "tokens"])
 
     pieces = settle(bitmap_filter(docs.select("doc_id", "text"), "doc_id", reps, "rep").select("text").mapInArrow(run, "sig long, frag int, tokens array<long>"), "pieces", ["frag"])
-    parts = []
-    for f in range(0, FRAGMENTS, FRAGMENTS_AT_ONCE):  # what is shuffled at a time is these fragments only
-        some = pieces.where(F.col("frag").between(f, f + FRAGMENTS_AT_ONCE - 1))
-        left = pairs.join(some.withColumnRenamed("sig", "a"), "a")
-        both = left.join(some.select(F.col("sig").alias("b"), "frag", F.col("tokens").alias("others")), ["b", "frag"])
-        part = both.select("a", "b", "na", "nb", "frag", F.size(F.array_intersect("tokens", "others")).alias("common"))
-        parts.append(settle(part.groupBy("a", "b", "na", "nb", "frag").agg(F.max("common").alias("common")), "partial"))
-        release(docs.sparkSession)
-    counted = reduce(DataFrame.union, parts)
+    some = pieces.select(F.col("sig").alias("a"), "frag", "tokens")
+    left = pairs.join(some, "a").repartition("b", "frag")
+    both = left.join(pieces.select(F.col("sig").alias("b"), "frag", F.col("tokens").alias("others")), ["b", "frag"])
+    part = both.select("a", "b", "na", "nb", "frag", F.size(F.array_intersect("tokens", "others")).alias("common"))
+    counted = part.groupBy("a", "b", "na", "nb", "frag").agg(F.max("common").alias("common"))
     return counted.groupBy("a", "b", "na", "nb").agg(F.sum("common").alias("common")), pieces
 
 
@@ -261,18 +323,16 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     order = spark.sparkContext.broadcast(Order(heavy["token"].to_numpy(np.int64).view(np.uint64), heavy["seen"].to_numpy(np.int64)))
     nodes = settle(sized.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("rep")), "nodes")
 
-    release(spark)
-    head = settle(heads(docs, order, percent), "heads")
-    shared = settle(head.groupBy("token").count().where("count > 1").select("token"), "shared")
-    members = settle(bitmap_filter(head, "token", shared, "token").join(shared, "token"), "members")
-    release(spark, head, shared)
+    left = settle(screened(docs, order, percent).join(nodes, "sig"), "left")
+    head = settle(heads(bitmap_filter(docs, "doc_id", left, "rep"), order, percent), "heads")
+    members = settle(_with_partners(head, percent), "members")
+    release(spark, left, head)
     hubs = members.groupBy("token").agg(
         F.max(F.struct("weight", "sig", "n", "pos")).alias("hub"), F.min("sig").alias("low"), F.max("sig").alias("high")).where("low < high")
     hubs = settle(hubs.select("token", F.col("hub.sig").alias("hub"), F.col("hub.n").alias("hub_n"), F.col("hub.pos").alias("hub_pos")), "hubs")
     star = members.join(hubs, "token").where("sig <> hub").select(
         F.col("hub").alias("a"), F.col("sig").alias("b"), F.col("hub_n").alias("na"), F.col("n").alias("nb"), F.col("hub_pos").alias("pa"), F.col("pos").alias("pb"))
     star = settle(star.where(_possible(percent)).select("a", "b", "na", "nb").distinct(), "star")
-    release(spark)
     found = links(docs, nodes, star, order, percent)
     first = settle(components(found), "comp")
 
@@ -283,7 +343,6 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     crowd = settle(crowd.select("token", F.col("top.comp").alias("top")), "crowd")
     left = placed.join(crowd, "token").select("token", F.col("sig").alias("a"), F.col("n").alias("na"), F.col("pos").alias("pa"), F.col("comp").alias("ca"), "top")
     minor = settle(left.where("ca <> top"), "minor")
-    release(spark, members)
     rest = left.select(F.col("token").alias("token_b"), F.col("a").alias("b"), F.col("na").alias("nb"), F.col("pa").alias("pb"), F.col("ca").alias("cb"), F.col("top").alias("top_b"))
     once = (F.col("cb") == F.col("top_b")) | (F.col("a") < F.col("b"))
     more = minor.join(settle(rest, "rest"), (F.col("token") == F.col("token_b")) & (F.col("ca") != F.col("cb")) & once & _possible(percent))
@@ -291,7 +350,7 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
                        F.when(F.col("a") > F.col("b"), F.col("nb")).otherwise(F.col("na")).alias("nb")).distinct()
     tried = star.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     more = settle(more.join(tried, ["a", "b"], "left_anti"), "more")
-    release(spark, placed, minor)
+    release(spark, members, placed, minor)
     comp = first
     if not more.isEmpty():
         extra = links(docs, nodes, more, order, percent)
