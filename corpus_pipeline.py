@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockrank.llm.common import settle, table
+from blockrank.llm.common import release, settle, table
 from blockrank.llm.decontaminate import decontaminate
 from blockrank.llm.language_id import UND, identify, learn
 from blockrank.llm.mixing import mix, sized
@@ -54,11 +54,14 @@ def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Gives each document as often as the mix takes it: not at all, once or twice."""
-    keyed = _keyed(docs)
-    taken = settle(mix(sized(keyed, "_row")).where("taken > 0").select("_row", F.expr("cast(taken div size as int)").alias("_times")), "taken")
-    rows = keyed.join(taken, "_row")
-    return rows.withColumn("_copy", F.explode(F.expr("sequence(1, _times)"))).select(*docs.columns)
+    """Gives each row as often as the mix takes it: not at all, once or twice.
+    Rows go through the mix with all their columns, so no text is joined back;
+    ties of a null or repeated doc_id are told apart by the rows themselves.
+    An empty table stays empty."""
+    whole = docs.select("doc_id", "text", "source", F.struct(*docs.columns).alias("_doc"))
+    taken = mix(sized(whole, "_doc")).where("taken > 0")
+    rows = taken.select("_doc", F.explode(F.expr("sequence(1, cast(taken div size as int))")).alias("_copy"))
+    return rows.select(*(F.col("_doc")[c].alias(c) for c in docs.columns))
 
 
 def token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -79,7 +82,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    docs, before = table(spark, sf_dir, "documents"), None
     for name, stage in STAGES[:-1]:
         docs = settle(stage(spark, docs, sf_dir), name)
+        if before is not None:  # nothing reads the stage before any more
+            release(spark, before)
+        before = docs
     return STAGES[-1][1](spark, docs, sf_dir)
