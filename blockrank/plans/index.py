@@ -57,40 +57,95 @@ def cut_intervals(elements: DataFrame, n: int, intervals: int, kind: str = "dept
     return ranked.drop("interval_id").join(placed, "code")
 
 
+#: Elements of one interval that a packed row holds at most.
+CHUNK = 1 << 16
+
+
 @dataclass
 class BlockIndex:
-    """Handle of a built index; every table is written once and read many times."""
+    """Handle of a built index; every table is written once and read many times.
+
+    Two copies of the array are kept: ``elements`` by block, and ``chunks`` by
+    interval, packed and in partitions of interval groups, so that a search
+    reads only the groups its intervals lie in. ``segments`` are the (first
+    position, first block) of each stretch of equal blocks: one when built,
+    and one more for each append."""
 
     elements: DataFrame  # pos, code, block_id, interval_id, rho
-    n: int
+    n: int  # last position
     m: int
     intervals: int
     running: DataFrame  # block_id, run ARRAY: elements of blocks 0..block in intervals 0..i
     cells: DataFrame  # interval_id, block_id, len
-    first: int = 1
+    chunks: DataFrame  # igroup, interval_id, low, high, pos ARRAY, codes ARRAY: of an interval, by position
+    per_group: int = 1  # intervals in a group
+    first: int = 1  # first live position
+    segments: tuple = ((1, 0),)
+    last_block: int = -1
     stages: dict = field(default_factory=dict)
 
     @property
     def blocks(self) -> int:
-        return -(-self.n // self.m)
+        return self.last_block + 1
+
+    def _at(self, key: str, by: int) -> str:
+        starts = ", ".join(f"{x[by]}L" for x in self.segments)
+        return f"size(filter(array({starts}), x -> x <= {key})) - 1"
+
+    def _list(self, which: int) -> str:
+        return f"array({', '.join(f'{x[which]}L' for x in self.segments)})"
+
+    def block_sql(self, pos: str) -> str:
+        """SQL: the block of a position."""
+        if len(self.segments) == 1:
+            return f"({pos} - {self.segments[0][0]}) div {self.m}"
+        at = self._at(pos, 0)
+        return f"(get({self._list(1)}, {at}) + ({pos} - get({self._list(0)}, {at})) div {self.m})"
+
+    def start_sql(self, block: str) -> str:
+        """SQL: the first position of a block."""
+        if len(self.segments) == 1:
+            return f"({block} * {self.m} + {self.segments[0][0]})"
+        at = self._at(block, 1)
+        return f"(get({self._list(0)}, {at}) + ({block} - get({self._list(1)}, {at})) * {self.m})"
+
+    def end_sql(self, block: str) -> str:
+        """SQL: the last position of a block; the last block of a segment may be short."""
+        if len(self.segments) == 1:
+            return f"least({self.start_sql(block)} + {self.m - 1}, {self.n})"
+        ends = [x[0] - 1 for x in self.segments[1:]] + [self.n]
+        return f"least({self.start_sql(block)} + {self.m - 1}, get(array({', '.join(f'{x}L' for x in ends)}), {self._at(block, 1)}))"
+
+
+def packed(tagged: DataFrame, per_group: int, chunk: int = CHUNK) -> DataFrame:
+    """Elements by interval, in rows of about ``chunk`` elements at most, each ordered by position."""
+    size = tagged.groupBy("interval_id").count().select("interval_id", F.expr(f"1 + count div {chunk}").alias("parts"))
+    span = tagged.agg(F.min("pos").alias("a"), F.max("pos").alias("z"))
+    rows = tagged.join(size, "interval_id").crossJoin(F.broadcast(span)).withColumn("part", F.expr("(pos - a) * parts div (z - a + 1)"))
+    got = rows.groupBy("interval_id", "part").agg(F.array_sort(F.collect_list(F.struct("pos", "code"))).alias("x"))
+    return got.select("interval_id", F.element_at("x.pos", 1).alias("low"), F.element_at("x.pos", -1).alias("high"), F.col("x.pos").alias("pos"), F.col("x.code").alias("codes"), F.expr(f"interval_id div {per_group}").alias("igroup"))
 
 
 def build(elements: DataFrame, policy: str = "sqrt", m: int | None = None, intervals: int | None = None) -> BlockIndex:
+    """An index of ``elements(pos, code)``. Elements without a code are left out; an empty array gives an empty index."""
     import time
 
     t0 = time.time()
     elements = settle(elements.select("pos", "code").where("code is not null"), "array")
-    n = elements.agg(F.coalesce(F.max("pos"), F.lit(0))).first()[0]
+    first, n = elements.agg(F.min("pos"), F.max("pos")).first()
+    n = n or 0
     own_m, own_i = choose_shape(n, policy)
     m, intervals = m or own_m, intervals or own_i
+    groups = min(64, max(4, n >> 20))
+    per_group = -(-intervals // groups)
     t1 = time.time()
-    tagged = cut_intervals(elements, max(n, 1), intervals).withColumn("block_id", F.expr(f"(pos - 1) div {m}"))
-    tagged = settle(tagged.repartition("interval_id").sortWithinPartitions("interval_id", "block_id", "code"), "elements")
+    tagged = settle(cut_intervals(elements, max(n, 1), intervals).withColumn("block_id", F.expr(f"(pos - 1) div {m}")).repartitionByRange("block_id").sortWithinPartitions("block_id", "code"), "elements")
+    chunks = settle(packed(tagged, per_group), "chunks", ["igroup"])
     t2 = time.time()
     cells = settle(tagged.groupBy("interval_id", "block_id").agg(F.count("*").alias("len")), "cells")
     running = settle(running_counts(cells, intervals, -(-n // m)), "running")
     stages = {"blocks": t1 - t0, "intervals": t2 - t1, "index": time.time() - t2}
-    return BlockIndex(tagged, n, m, intervals, running, cells, stages=stages)
+    return BlockIndex(tagged, n, m, intervals, running, cells, chunks, per_group, last_block=-(-n // m) - 1, stages=stages)
 
 
 def block_prefix(cells: DataFrame, intervals: int, blocks: int) -> DataFrame:
