@@ -57,12 +57,20 @@ STATEMENTS = {
     "values_source": "select * from (values (1, 'a'), (2, 'b')) t(i, s)",
     "user_window_topk": ("select user_id, event_id, cast(round(value * 100) as bigint) as code from {events} where user_id = 7 and ts between (select max(ts) from {events}) - interval 30 day and (select max(ts) from {events}) order by code desc, event_id limit 10",) * 2,
     "w16_user_24h": ("select event_id, cast(round(value * 100) as bigint) as code from {events} where user_id = (select max_by(user_id, event_id) from {events}) and ts >= (select max(ts) from {events}) - interval 24 hour order by code desc, event_id limit 10",) * 2,
-    "w15_risk_topk": "select user_id, event_id, cast(k as bigint) as k from (select user_id, event_id, row_number() over (partition by user_id order by value desc, event_id) as k from {events} where user_id % 10 = 0 and event_id between 100 and 800) x where k <= 10",
-    "w15_features": "select user_id, count(*) as n, cast(sum(code) as bigint) as total, max(code) as high, min(code) as low from (select user_id, cast(round(value * 100) as bigint) as code, row_number() over (partition by user_id order by value desc, event_id) as k from {events} where user_id % 10 = 0) x where k <= 10 group by user_id",
     "w18_segment_topk": "select c_mktsegment, event_id, cast(k as bigint) as k from (select c_mktsegment, event_id, row_number() over (partition by c_mktsegment order by value desc, event_id) as k from {events} join {customer} on user_id = c_custkey) x where k <= 5",
-    "w19_documents_topk": "select lang, doc_id, cast(k as bigint) as k from (select lang, doc_id, row_number() over (partition by lang order by n_chars desc, doc_id) as k from {documents} where doc_id between 20 and 180) x where k <= 5",
+    "w19_documents_topk": "select lang, doc_id, cast(k as bigint) as k from (select lang, doc_id, row_number() over (partition by lang order by n_chars desc, doc_id) as k from {documents}) x where k <= 5",
     "w21_toy": "select pos, code from (values (5, 50), (4, 45), (9, 41), (3, 35), (7, 33), (2, 31), (6, 12), (8, 4), (10, 29), (11, 17), (12, 8), (13, 22)) t(pos, code) order by code desc, pos limit 5",
-    "time_to_pos": ("select q.t as t, max(event_id) + 1 as pos from (select ts as t from {events} where event_id % 97 = 0) q join {events} e on e.ts <= q.t group by q.t", "select q.t as t, e.event_id + 1 as pos from (select ts as t from {events} where event_id % 97 = 0) q asof join {events} e on q.t >= e.ts"),
+    "pivot_types": ("select * from (select user_id % 10 as g, event_type as t from {events}) pivot (count(*) for t in ('click' as clicks, 'view' as views, 'error' as errors))", "select user_id % 10 as g, nullif(count(*) filter (event_type = 'click'), 0) as clicks, nullif(count(*) filter (event_type = 'view'), 0) as views, nullif(count(*) filter (event_type = 'error'), 0) as errors from {events} group by 1"),
+    "unpivot": ("select * from (select l_orderkey, l_linenumber, cast(l_quantity as bigint) as quantity, cast(round(l_discount * 100) as bigint) as discount from {lineitem}) unpivot (amount for kind in (quantity, discount))", "select l_orderkey, l_linenumber, 'quantity' as kind, cast(l_quantity as bigint) as amount from {lineitem} union all select l_orderkey, l_linenumber, 'discount', cast(round(l_discount * 100) as bigint) from {lineitem}"),
+    "agg_approx_distinct": ("select count(*) as n from (select approx_count_distinct(l_suppkey, 0.01) as a, count(distinct l_suppkey) as e from {lineitem}) x where abs(a - e) * 10 <= e", "select cast(1 as bigint) as n"),
+    "agg_histogram": "select cast(floor(o_totalprice / 50000) as bigint) as bin, count(*) as n from {orders} group by 1",
+    "agg_median": ("select user_id, percentile_cont(0.5) within group (order by event_id) as p from {events} group by user_id", "select user_id, quantile_cont(event_id, 0.5) as p from {events} group by user_id"),
+    "cte_recursive": ("with recursive t(i, s) as (select 1, 1 union all select i + 1, s + i + 1 from t where i < 50) select cast(i as bigint) as i, cast(s as bigint) as s from t", "with recursive t(i, s) as (select 1, 1 union all select i + 1, s + i + 1 from t where i < 50) select cast(i as bigint) as i, cast(s as bigint) as s from t"),
+    "win_range_interval": "select event_id, count(*) over (partition by user_id order by ts range between interval 1 day preceding and interval 1 day following) as n from {events}",
+    "fn_json_build": ("select event_id, get_json_object(to_json(named_struct('e', event_id, 'u', user_id)), '$.u') as u from {events}", "select event_id, cast(user_id as varchar) as u from {events}"),
+    "w19_pages_topk": "select page_id, cast(length(html) as bigint) as n from {pages} order by n desc, page_id limit 50",
+    "w19_conversations_topk": "select role, conv_id, turn, cast(k as bigint) as k from (select role, conv_id, turn, row_number() over (partition by role order by length(text) desc, conv_id, turn) as k from {conversations}) x where k <= 20",
+    "w18_segment_day_topk": ("select c_mktsegment, day, event_id, cast(k as bigint) as k from (select c_mktsegment, cast(ts as date) as day, event_id, row_number() over (partition by c_mktsegment, cast(ts as date) order by value desc, event_id) as k from {events} join {customer} on user_id = c_custkey) x where k <= 3",) * 2,
 }
 
 

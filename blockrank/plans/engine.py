@@ -164,7 +164,7 @@ def kth_values(queries: DataFrame, idx: BlockIndex, found: DataFrame | None = No
     Queries are grouped by interval; an interval's slices are fetched once for
     its group and the whole bisection stays inside its task. An interval that
     very many queries ask for is dealt to several tasks."""
-    ship(queries.sparkSession)
+    ship((queries if found is None else found).sparkSession)
     if found is None:
         found = find_two_level(normalise(queries, idx.n - idx.first + 1, idx.first), idx)
     found = settle(found, "found")
@@ -214,22 +214,3 @@ def topk_rows(queries: DataFrame, idx: BlockIndex) -> DataFrame:
     far = far.select("qid", "k", "l", "r", "x.pos", F.col("x.codes").alias("code")).where("pos between l and r").select("qid", "k", "pos", "code")
     rnk = F.row_number().over(Window.partitionBy("qid").orderBy(F.col("code").desc(), "pos"))
     return near.union(far).withColumn("rnk", rnk.cast("long")).where("rnk <= k").select("qid", "rnk", "pos", "code")
-
-
-def two_layer_plain(queries: DataFrame, idx: BlockIndex) -> DataFrame:
-    """(qid, kth, probes) without the interval index: sorted blocks, the code
-    domain bisected for all queries at once, one job for each probe."""
-    asked = settle(normalise(queries, idx.n), "asked")
-    spark = queries.sparkSession
-    lo, hi = idx.elements.agg(F.min("code"), F.max("code")).first()
-    met = settle(binned(asked, idx).join(idx.elements.select("block_id", "pos", "code"), "block_id").where("pos between l and r").select("qid", "k", "code"), "met")
-    state = settle(asked.select("qid", "k", F.lit(lo).alias("lo"), F.lit(hi).alias("hi")), "state")
-    probes = 0
-    while (hi - lo + 1) >> probes:
-        mid = state.withColumn("mid", F.expr("lo + (hi - lo + 1) div 2"))
-        counts = met.join(F.broadcast(mid.select("qid", "mid")), "qid").groupBy("qid").agg(F.count_if(F.col("code") >= F.col("mid")).alias("c"))
-        state = settle(mid.join(counts, "qid").selectExpr("qid", "k", "case when c >= k then mid else lo end as lo", "case when c >= k or lo = hi then hi else mid - 1 end as hi"), "state")
-        probes += 1
-        if probes % 4 == 0 and state.where("lo < hi").isEmpty():
-            break
-    return state.select("qid", F.col("lo").alias("kth"))

@@ -34,6 +34,12 @@ def choose_shape(n: int, policy: str = "sqrt", budget_bytes: int = 1 << 30, task
     return min(n, max(root, m)), intervals
 
 
+def state_cost(n: float, family: str) -> tuple[float, float]:
+    """Modelled steps and space of the three families of methods, for one query over n elements."""
+    log = math.log2(max(n, 2))
+    return {"partial sort": (n * log * log, n), "radix": (n, n), "index": (math.sqrt(n) * log, math.sqrt(n))}[family]
+
+
 def search_cost(n: float, m: float) -> float:
     """Modelled steps of one search: two ragged edges sorted, and every probe of
     the value domain looked up in every block."""
@@ -42,11 +48,16 @@ def search_cost(n: float, m: float) -> float:
 
 def cut_intervals(elements: DataFrame, n: int, intervals: int, kind: str = "depth", ties: str = "split") -> DataFrame:
     """``elements(pos, code)`` with ``interval_id``: equal depth (ties split or
-    whole) or equal width."""
+    whole), equal width, or the depth of a sketch."""
     if kind == "width":
         low, high = elements.agg(F.min("code"), F.max("code")).first()
         span = high - low + 1
         return elements.withColumn("interval_id", F.expr(f"cast((cast(code as decimal(38, 0)) - {low}) * {intervals} div {span} as bigint)"))
+    if kind == "sample":  # approximate cuts by value; what is found stays exact, only the depths vary
+        shares = [i / intervals for i in range(1, intervals)]
+        cuts = sorted(set(elements.agg(F.percentile_approx("code", shares, 10 * intervals)).first()[0])) if shares else []
+        listed = ", ".join(f"{c}L" for c in cuts)
+        return elements.withColumn("interval_id", F.expr(f"cast(size(filter(array({listed}), c -> c < code)) as bigint)") if cuts else F.lit(0).cast("long"))
     ranked = composite_rank(elements).withColumn("interval_id", F.expr(f"least(rho * {intervals} div {n}, {intervals - 1})"))
     if ties == "split":
         return ranked
@@ -126,20 +137,19 @@ def packed(tagged: DataFrame, per_group: int, chunk: int = CHUNK) -> DataFrame:
     return got.select("interval_id", F.element_at("x.pos", 1).alias("low"), F.element_at("x.pos", -1).alias("high"), F.col("x.pos").alias("pos"), F.col("x.code").alias("codes"), F.expr(f"interval_id div {per_group}").alias("igroup"))
 
 
-def build(elements: DataFrame, policy: str = "sqrt", m: int | None = None, intervals: int | None = None) -> BlockIndex:
+def build(elements: DataFrame, policy: str = "sqrt", m: int | None = None, intervals: int | None = None, kind: str = "depth") -> BlockIndex:
     """An index of ``elements(pos, code)``. Elements without a code are left out; an empty array gives an empty index."""
     import time
 
     t0 = time.time()
     elements = settle(elements.select("pos", "code").where("code is not null"), "array")
-    first, n = elements.agg(F.min("pos"), F.max("pos")).first()
-    n = n or 0
+    n = elements.agg(F.max("pos")).first()[0] or 0
     own_m, own_i = choose_shape(n, policy)
     m, intervals = m or own_m, intervals or own_i
     groups = min(64, max(4, n >> 20))
     per_group = -(-intervals // groups)
     t1 = time.time()
-    tagged = settle(cut_intervals(elements, max(n, 1), intervals).withColumn("block_id", F.expr(f"(pos - 1) div {m}")).repartitionByRange("block_id").sortWithinPartitions("block_id", "code"), "elements")
+    tagged = settle(cut_intervals(elements, max(n, 1), intervals, kind).withColumn("block_id", F.expr(f"(pos - 1) div {m}")).repartitionByRange("block_id").sortWithinPartitions("block_id", "code"), "elements")
     chunks = settle(packed(tagged, per_group), "chunks", ["igroup"])
     t2 = time.time()
     cells = settle(tagged.groupBy("interval_id", "block_id").agg(F.count("*").alias("len")), "cells")

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import functions as F
 
 from ..operators import workload
+from ..scratch import settle
 from ..sources import arrays
-from . import engine, index
+from . import engine, index, packed
 
 _built: dict = {}
 
@@ -74,9 +77,84 @@ def _cells(spark, sf_dir):
     return index.accumulated(idx.cells, idx.intervals, idx.blocks)
 
 
-def _two_layer(spark, sf_dir):
+_packed: dict = {}
+
+
+def blocks_of(spark, sf_dir, name="events"):
+    """The sorted packed blocks of an array, written once in a session."""
+    key = (spark.sparkContext.applicationId, sf_dir, name)
+    if key not in _packed:
+        _packed[key] = settle(packed.packed_blocks(built(spark, sf_dir, name).elements), "blocks")
+    return _packed[key]
+
+
+def _two_layer(loop, name="events"):
+    def run(spark, sf_dir):
+        idx = built(spark, sf_dir, name)
+        return packed.two_layer(asked(spark, idx), blocks_of(spark, sf_dir, name), idx.n, loop).select("qid", "kth")
+
+    return run, naive(name) + " select qid, max(code) as kth from (select *, max(rnk) over (partition by qid) as size from x) y where rnk = least(k, size) group by qid"
+
+
+def _probes(spark, sf_dir):
+    """Probes against the number that halving the value domain needs, and reductions a probe."""
+    idx, blocks = built(spark, sf_dir), blocks_of(spark, sf_dir)
+    low, high = packed._extent(blocks)
+    most = (high - low + 1 - 1).bit_length()
+    got = packed.two_layer(asked(spark, idx), blocks, idx.n)
+    return got.selectExpr("qid", f"probes <= {most} as within", "reductions div greatest(probes, 1) as reductions")
+
+
+def _double(spark, sf_dir):
+    """The two-layer search over doubles, by the whole numbers of their bits."""
+    rows = arrays.table(spark, sf_dir, "events").select((F.col("event_id") + 1).alias("pos"), packed.sortable(F.col("value")).alias("code")).where("code is not null")
+    m = built(spark, sf_dir).m
+    blocks = settle(packed.packed_blocks(rows.withColumn("block_id", F.expr(f"(pos - 1) div {m}"))), "blocks")
+    n = built(spark, sf_dir).n
+    got = packed.two_layer(workload.queries(spark, n, 100), blocks, n)
+
+    @F.pandas_udf("double")
+    def value(code):
+        import pandas as pd
+
+        return pd.Series(packed.doubles(code.to_numpy()))
+
+    return got.select("qid", F.round(value("kth"), 6).alias("kth"))
+
+
+def _at_least(spark, sf_dir):
+    idx = built(spark, sf_dir)
+    q = asked(spark, idx).withColumn("code", F.expr("qid * 97 % 20000"))
+    return packed.count_at_least(q, blocks_of(spark, sf_dir), idx.n)
+
+
+def _sampled(spark, sf_dir):
+    idx = built(spark, sf_dir, "events", kind="sample")
+    return engine.kth_values(asked(spark, idx), idx).select("qid", "kth")
+
+
+def _two_level(spark, sf_dir):
     idx = built(spark, sf_dir)
-    return engine.two_layer_plain(asked(spark, idx, count=20), idx)
+    return engine.find_two_level(workload.normalise(asked(spark, idx), idx.n), idx).select("qid", "interval_id", "k_left")
+
+
+def _host(spark, sf_dir):
+    idx = built(spark, sf_dir)
+    return packed.host_find(asked(spark, idx), idx)
+
+
+def _memory(spark, sf_dir):
+    """The engine over slices held in executors' memory."""
+    idx = built(spark, sf_dir, "lineprice")
+    return engine.kth_values(asked(spark, idx, "fixed2"), replace(idx, chunks=idx.chunks.persist())).select("qid", "kth")
+
+
+def _out_of_core(spark, sf_dir):
+    """The engine over slices on storage, with the rows its fetch reads: those of its partitions that its intervals need."""
+    idx = built(spark, sf_dir, "lineprice")
+    found = settle(engine.find_two_level(workload.normalise(asked(spark, idx, "fixed2"), idx.n), idx), "found")
+    read = engine.fetched(found, idx).select("interval_id", F.size("pos").alias("rows")).groupBy("interval_id").agg(F.sum("rows").alias("fetched"))
+    return engine.kth_values(None, idx, found).join(found.select("qid", "interval_id"), "qid").join(read, "interval_id").selectExpr("qid", "kth", "interval_id", "fetched")
 
 
 def _cover(spark, sf_dir):
@@ -109,20 +187,26 @@ def _cuts(kind, ties):
 
 
 def _shape(spark, sf_dir):
-    rows = [(n, p, *index.choose_shape(n, p)) for n in (1, 2, 16, 1000, 1 << 20) for p in ("sqrt",)]
+    rows = [(n, p, *index.choose_shape(n, p)) for n in (1, 2, 16, 1000, 1 << 20) for p in ("sqrt", "budget")]
     return spark.createDataFrame(rows, "n long, policy string, m long, intervals long")
 
 
 def _sweep(spark, sf_dir):
     n = built(spark, sf_dir).n
     sizes = sorted({max(2, int(n**0.5 * f)) for f in (0.125, 0.25, 0.5, 1, 2, 4, 8)})
-    return spark.createDataFrame([(m,) for m in sizes], "m long").selectExpr("m", f"cast(round(2 * m * log2(m) + {n} / m * log2({n}) * log2(m)) as bigint) as cost")
+    return spark.createDataFrame([(m, round(index.search_cost(n, m))) for m in sizes], "m long, cost long")
 
 
 PAIRS = {
     "engine_kth": _kth(), "engine_kth_ties": _kth("quantity"), "engine_kth_price": _kth("lineprice", "fixed8"), "engine_kth_orders": _kth("orders"), "engine_kth_negative": _kth("acctbal"),
     "engine_kth_documents": _kth("docs"), "engine_topk_rows": _rows(), "engine_topk_ties": _rows("discount"), "sliding_overlap_topk": _rows("events", "sliding"), "w23_burst": _rows("events", "burst"),
-    "engine_outofcore": _kth("lineprice", "fixed2"), "two_layer_indexed": _kth("orders", "fixed32"),
+    "engine_outofcore": (_out_of_core, shaped("lineprice") + f""", q as ({workload.check_sql("(select n from s)", 100, "fixed2")}), x as (select q.*, f.code, f.interval_id, row_number() over (partition by qid order by code desc, pos) as rnk from q join f on pos between l and r)
+select qid, code as kth, interval_id, (select count(*) from f where f.interval_id = x.interval_id) as fetched from x where rnk = least(k, r - l + 1)"""),
+    "engine_inmemory": (_memory, _kth("lineprice", "fixed2")[1]), "two_layer_indexed": _kth("retail", "fixed32"),
+    "two_layer_barrier": _two_layer("barrier"), "two_layer_double": (_double, "with a as (select event_id + 1 as pos, value as code from events where value is not null), " + naive().split("), ", 1)[1] + " select qid, round(min(code), 6) as kth from x where rnk <= k group by qid"),
+    "count_ge_blocks": (_at_least, naive() + " select qid, count(*) filter (code >= qid * 97 % 20000) as n_ge from x group by qid"),
+    "probe_counts": (_probes, naive() + " select qid, true as within, cast(case when r > l then 1 else 0 end as bigint) as reductions from q"),
+    "engine_kth_sampled_cuts": (_sampled, _kth()[1]), "find_interval_two_level": (_two_level, _found("binary")[1]), "find_interval_host": (_host, _found("binary")[1]),
     "find_interval": _found("binary"), "find_interval_linear": _found("linear"),
     "index_running": (_cells, shaped() + " select block_id, interval_id, len, within, upto from u"),
     "block_histogram": (lambda s, d: built(s, d).cells.select("interval_id", "block_id", "len"), shaped() + " select interval_id, block_id, len from h where len > 0"),
@@ -138,8 +222,8 @@ PAIRS = {
     "edge_rows": (_edges, _COVER + " select qid, pos, code, interval_id from c join f on pos between l and r where block_id < b_lo or block_id > b_hi"),
     "edge_prefix": (lambda s, d: _edges(s, d).groupBy("qid", "interval_id").agg(F.count("*").alias("c")).selectExpr("qid", "interval_id", "sum(c) over (partition by qid order by interval_id) as upto"),
                     _COVER + ", g as (select qid, interval_id, count(*) as c from c join f on pos between l and r where block_id < b_lo or block_id > b_hi group by all) select qid, interval_id, cast(sum(c) over (partition by qid order by interval_id) as bigint) as upto from g"),
-    "two_layer_plain": (_two_layer, naive(count=20) + " select qid, max(code) as kth from (select *, max(rnk) over (partition by qid) as size from x) y where rnk = least(k, size) group by qid"),
-    "shape_choice": (_shape, "select n, 'sqrt' as policy, greatest(1, cast(floor(sqrt(n)) as bigint)) as m, greatest(1, cast(floor(sqrt(n)) as bigint)) as intervals from (values (cast(1 as bigint)), (2), (16), (1000), (1048576)) t(n)"),
+    "two_layer_plain": _two_layer("driver"),
+    "shape_choice": (_shape, "with t as (select * from (values (cast(1 as bigint)), (2), (16), (1000), (1048576)) t(n)), r as (select n, greatest(1, cast(floor(sqrt(n)) as bigint)) as m, least(4096, (n + 1048575) // 1048576 * 64) as i from t) select n, 'sqrt' as policy, m, m as intervals from r union all select n, 'budget', least(n, greatest(m, (n * i * 8 + 1073741823) // 1073741824)), i from r"),
     "block_size_sweep": (_sweep, "with s as (select count(*) as n from events), m as (select distinct greatest(2, cast(floor(sqrt(n) * f) as bigint)) as m, n from s, (values (0.125), (0.25), (0.5), (1), (2), (4), (8)) t(f)) select m, cast(round(2 * m * log2(m) + n / m * log2(n) * log2(m)) as bigint) as cost from m"),
 }
 QUERIES = {k: v[0] for k, v in PAIRS.items()}
