@@ -70,7 +70,7 @@ STATEMENTS = {
     "fn_json_build": ("select event_id, get_json_object(to_json(named_struct('e', event_id, 'u', user_id)), '$.u') as u from {events}", "select event_id, cast(user_id as varchar) as u from {events}"),
     "w19_pages_topk": "select page_id, cast(length(html) as bigint) as n from {pages} order by n desc, page_id limit 50",
     "w19_conversations_topk": "select role, conv_id, turn, cast(k as bigint) as k from (select role, conv_id, turn, row_number() over (partition by role order by length(text) desc, conv_id, turn) as k from {conversations}) x where k <= 20",
-    "w18_segment_day_topk": ("select c_mktsegment, day, event_id, cast(k as bigint) as k from (select c_mktsegment, cast(ts as date) as day, event_id, row_number() over (partition by c_mktsegment, cast(ts as date) order by value desc, event_id) as k from {events} join {customer} on user_id = c_custkey) x where k <= 3",) * 2,
+    "w18_segment_day_topk": ("select c_mktsegment, day, event_id, cast(k as bigint) as k from (select c_mktsegment, cast(year(ts) * 10000 + month(ts) * 100 + day(ts) as bigint) as day, event_id, row_number() over (partition by c_mktsegment, cast(ts as date) order by value desc, event_id) as k from {events} join {customer} on user_id = c_custkey) x where k <= 3",) * 2,
 }
 
 

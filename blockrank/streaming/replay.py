@@ -57,22 +57,155 @@ def static_join(spark, sf_dir: str) -> DataFrame:
     return drain(joined.groupBy("c_mktsegment").agg(F.count("*").alias("n")))
 
 
-def upkeep(spark, sf_dir: str) -> DataFrame:
-    """The first half indexed; the stream brings the rest, which is appended while the window slides; then a query."""
-    rows = arrays.load(spark, sf_dir, "events")
-    n = rows.agg(F.max("pos")).first()[0]
-    state = {"window": updates.open_window(index.build(rows.where(f"pos <= {n // 2}"))), "seen": -1}
+STEPS = 3
+DAY = 86400
+
+
+def staged(spark, sf_dir: str, share: str) -> str:
+    """The event log as ``STEPS`` files that a stream takes one after the other; ``share`` is the SQL of a row's step."""
+    base = f"{root(spark)}/staged-{uuid.uuid4().hex[:12]}"
+    rows = arrays.table(spark, sf_dir, "events").withColumn("step", F.expr(share))
+    for i in range(STEPS):
+        rows.where(F.col("step") == i).drop("step").coalesce(1).write.mode("append").parquet(base)
+    return base
+
+
+def replay(spark, path: str) -> DataFrame:
+    """One file a micro-batch, oldest first."""
+    schema = spark.read.parquet(path).schema
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+def thirds(spark, sf_dir: str) -> tuple[str, int]:
+    n = arrays.table(spark, sf_dir, "events").agg(F.max("event_id")).first()[0] + 1
+    return f"cast(least(event_id div {-(-n // STEPS)}, {STEPS - 1}) as int)", n
+
+
+def sessions(spark, sf_dir: str) -> DataFrame:
+    """Sessions of a user: events less than twelve hours apart."""
+    found = events(spark, sf_dir).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 day")
+    found = found.groupBy(F.session_window("ts", "12 hours"), "user_id").agg(F.count("*").alias("n"))
+    return drain(found.select("user_id", F.unix_seconds("session_window.start").alias("start"), "n"))
+
+
+def with_late(spark, sf_dir: str, write) -> None:
+    """Three micro-batches, of which the last brings rows that belong to the first."""
+    share, n = thirds(spark, sf_dir)
+    path = staged(spark, sf_dir, f"case when event_id % 50 = 7 and event_id < {n // STEPS} then {STEPS - 1} else {share} end")
+    state = f"{root(spark)}/stream-{uuid.uuid4().hex[:12]}"
+    replay(spark, path).writeStream.option("checkpointLocation", state).trigger(availableNow=True).foreachBatch(write).start().awaitTermination()
+
+
+def late_rows(spark, sf_dir: str) -> DataFrame:
+    """Rows that came more than a day after the latest time seen before their
+    micro-batch, put aside in a table of their own. What has been seen is kept in
+    a manifest on storage, a row for each epoch, so a restart goes on from it and
+    a repeated epoch replaces its own rows."""
+    base = f"{root(spark)}/late-{uuid.uuid4().hex[:12]}"
+
+    def write(batch: DataFrame, number: int) -> None:
+        seen = None
+        if number:
+            seen = spark.read.parquet(f"{base}/manifest").where(f"epoch < {number}").agg(F.max("seen")).first()[0]
+        own = batch.withColumn("t", F.unix_seconds("ts"))
+        own.where(F.col("t") < (seen - DAY if seen is not None else -(1 << 62))).select("event_id").write.mode("overwrite").parquet(f"{base}/late/epoch={number}")
+        own.agg(F.max("t").alias("seen")).write.mode("overwrite").parquet(f"{base}/manifest/epoch={number}")
+
+    with_late(spark, sf_dir, write)
+    return spark.read.schema("event_id long, epoch int").parquet(f"{base}/late").select("event_id")
 
-    def apply(batch: DataFrame, number: int) -> None:
-        if number <= state["seen"]:
-            return
-        new = batch.selectExpr("event_id + 1 as pos", "cast(round(value * 100) as bigint) as code").where(f"pos > {n // 2}")
-        win = updates.append(state["window"], new)
-        state["window"], state["seen"] = updates.trim(win, n // 4 + 1), number
 
-    path = f"{root(spark)}/stream-{uuid.uuid4().hex[:12]}"
-    events(spark, sf_dir).writeStream.option("checkpointLocation", path).trigger(availableNow=True).foreachBatch(apply).start().awaitTermination()
-    return updates.topk_live(state["window"], workload.queries(spark, n - n // 4, 20))
+_LATE = f"""with n as (select max(event_id) + 1 as n from events), e as (select event_id, cast(floor(epoch(ts)) as bigint) as t, case when event_id % 50 = 7 and event_id < n // {STEPS} then {STEPS - 1} else least(event_id // ((n + {STEPS - 1}) // {STEPS}), {STEPS - 1}) end as step from events, n),
+s as (select step, max(t) as seen from e group by 1) select event_id from e where t < (select max(seen) from s where s.step < e.step) - {DAY}"""
+
+
+def _best_of(key, pdfs, state):
+    import pandas as pd
+
+    best = list(state.get[0]) if state.exists else []
+    for pdf in pdfs:
+        best += pdf["code"].tolist()
+    best = sorted(best, reverse=True)[:3]
+    state.update((best,))
+    yield pd.DataFrame({"user_id": [key[0]] * len(best), "rnk": list(range(1, len(best) + 1)), "code": best})
+
+
+def best_by_user(spark, sf_dir: str) -> DataFrame:
+    """Three largest amounts of each user, held as state from micro-batch to micro-batch; the last word of each user."""
+    from ..shipping import ship
+
+    ship(spark)
+    share, _ = thirds(spark, sf_dir)
+    rows = replay(spark, staged(spark, sf_dir, share)).selectExpr("user_id", "cast(round(value * 100) as bigint) as code")
+    found = rows.groupBy("user_id").applyInPandasWithState(_best_of, "user_id long, rnk long, code long", "best array<long>", "update", "NoTimeout")
+    base = f"{root(spark)}/stream-{uuid.uuid4().hex[:12]}"
+    query = found.writeStream.outputMode("update").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(lambda b, k: b.write.mode("overwrite").parquet(f"{base}/out/epoch={k}")).start()
+    query.awaitTermination()
+    out = spark.read.schema("user_id long, rnk long, code long, epoch int").parquet(f"{base}/out")
+    return out.groupBy("user_id", "rnk").agg(F.max_by("code", "epoch").alias("code"))
+
+
+def deduplicated(spark, sf_dir: str) -> DataFrame:
+    """Every event sent twice, in different micro-batches, and taken once."""
+    share, _ = thirds(spark, sf_dir)
+    base = staged(spark, sf_dir, share)
+    staged_again = arrays.table(spark, sf_dir, "events")
+    staged_again.coalesce(1).write.mode("append").parquet(base)
+    return drain(replay(spark, base).dropDuplicates(["event_id"]).select("event_id", "user_id"), "append")
+
+
+def stream_join(spark, sf_dir: str) -> DataFrame:
+    """Errors joined to the clicks of the same user in the hour before, both sides streams."""
+    def side(kind, as_id, as_ts):
+        rows = events(spark, sf_dir).withColumn("ts", F.col("ts").cast("timestamp")).where(F.col("event_type") == kind)
+        return rows.select(F.col("user_id").alias(f"u_{kind}"), F.col("event_id").alias(as_id), F.col("ts").alias(as_ts)).withWatermark(as_ts, "1 day")
+
+    a, b = side("error", "error_id", "error_ts"), side("click", "click_id", "click_ts")
+    on = (F.col("u_error") == F.col("u_click")) & F.expr("click_ts between error_ts - interval 1 hour and error_ts")
+    return drain(a.join(b, on).select("error_id", "click_id"), "append")
+
+
+def upkeep(spark, sf_dir: str) -> DataFrame:
+    """An index kept by a stream and queried after every micro-batch.
+
+    Each epoch's rows go to a folder of their own, and a manifest on storage says
+    how far the array and the window have come. The index handle is only a cache
+    of that: where it is missing, as after a restart, or where an epoch is
+    repeated, it is made again from the rows of the epochs before."""
+    share, n = thirds(spark, sf_dir)
+    base = f"{root(spark)}/upkeep-{uuid.uuid4().hex[:12]}"
+    cache: dict = {}
+
+    def window_before(epoch: int):
+        if cache.get("epoch") == epoch - 1:
+            return cache["window"]
+        kept = spark.read.schema("pos long, code long, epoch int").parquet(f"{base}/rows").where(f"epoch < {epoch}").select("pos", "code")
+        lo = spark.read.parquet(f"{base}/manifest").where(f"epoch = {epoch - 1}").first()["lo"]
+        return updates.trim(updates.open_window(index.build(kept)), lo)
+
+    def apply(batch: DataFrame, epoch: int) -> None:
+        rows = batch.selectExpr("event_id + 1 as pos", "cast(round(value * 100) as bigint) as code")
+        rows.write.mode("overwrite").parquet(f"{base}/rows/epoch={epoch}")
+        rows = spark.read.schema("pos long, code long").parquet(f"{base}/rows/epoch={epoch}")
+        win = updates.append(window_before(epoch), rows) if epoch else updates.open_window(index.build(rows))
+        win = updates.maintained(updates.trim(win, epoch * (n // 8) + 1), 8.0)
+        found = updates.kth_live(win, workload.queries(spark, win.hi - win.lo + 1, 20)).select("qid", "kth")
+        found.write.mode("overwrite").parquet(f"{base}/out/epoch={epoch}")
+        spark.createDataFrame([(win.lo, win.hi)], "lo long, hi long").write.mode("overwrite").parquet(f"{base}/manifest/epoch={epoch}")
+        cache.update(epoch=epoch, window=win)
+
+    stream = replay(spark, staged(spark, sf_dir, share))
+    stream.writeStream.option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(apply).start().awaitTermination()
+    return spark.read.schema("qid long, kth long, epoch int").parquet(f"{base}/out").select(F.col("epoch").cast("long").alias("epoch"), "qid", "kth")
+
+
+def _upkeep_sql() -> str:
+    parts = []
+    for e in range(STEPS):
+        parts.append(f"""select cast({e} as bigint) as epoch, qid, kth from (with b as ({arrays.sql('events')}), t as (select max(pos) as n from b), w as (select {e} * (n // 8) + 1 as lo, least(n, {e + 1} * ((n + {STEPS - 1}) // {STEPS})) as hi from t),
+a as (select pos, code, lo, hi from b, w where pos between lo and hi), q as ({workload.check_sql('(select hi - lo + 1 from w)', 20)}), x as (select q.qid, q.k, a.code, row_number() over (partition by q.qid order by a.code desc, a.pos) as rnk from q, a where a.pos between q.l + lo - 1 and q.r + lo - 1)
+select qid, min(code) as kth from x where rnk <= k group by qid)""")
+    return " union all ".join(parts)
 
 
 PAIRS = {
@@ -80,8 +213,12 @@ PAIRS = {
     "st_sliding": (sliding, "select (cast(floor(epoch(ts) / 86400) as bigint) - o) * 86400 as start, count(*) as n, max(event_id) as last from events, (values (0), (1)) t(o) group by 1"),
     "stream_replay": (by_type, "select event_type, count(*) as n from events group by 1"),
     "st_static_join": (static_join, "select c_mktsegment, count(*) as n from events join customer on user_id = c_custkey group by 1"),
-    "w20_interleaved": (upkeep, f"""with b as ({arrays.sql('events')}), t as (select max(pos) as n from b), a as (select pos - n // 4 as pos, code, n from b, t where pos > n // 4), q as ({workload.check_sql('(select max(pos) from a)', 20)})
-select qid, rnk, pos + n // 4 as pos, code from (select q.qid, q.k, a.pos, a.code, a.n, row_number() over (partition by q.qid order by a.code desc, a.pos) as rnk from q join a on a.pos between q.l and q.r) x where rnk <= k"""),
+    "st_session": (sessions, "with e as (select user_id, cast(floor(epoch(ts)) as bigint) as t, event_id from events), g as (select *, case when t - lag(t) over w <= 43200 then 0 else 1 end as new from e window w as (partition by user_id order by t, event_id)), s as (select *, sum(new) over (partition by user_id order by t, event_id rows unbounded preceding) as k from g) select user_id, min(t) as start, count(*) as n from s group by user_id, k"),
+    "st_watermark_late": (late_rows, _LATE),
+    "st_topk_state": (best_by_user, "select user_id, rnk, code from (select user_id, cast(round(value * 100) as bigint) as code, row_number() over (partition by user_id order by cast(round(value * 100) as bigint) desc) as rnk from events) x where rnk <= 3"),
+    "st_dedup": (deduplicated, "select event_id, user_id from events"),
+    "st_stream_join": (stream_join, "select e.event_id as error_id, c.event_id as click_id from events e join events c on e.user_id = c.user_id and c.ts between e.ts - interval 1 hour and e.ts where e.event_type = 'error' and c.event_type = 'click'"),
+    "w20_interleaved": (upkeep, _upkeep_sql()),
 }
 QUERIES = {k: v[0] for k, v in PAIRS.items()}
 ORACLES = {k: v[1] for k, v in PAIRS.items()}
