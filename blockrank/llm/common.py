@@ -140,6 +140,29 @@ class WordIndex:
         return np.fromiter(map(ids.__getitem__, words), dtype=np.int64, count=len(words))
 
 
+def split_words(texts: list[bytes], lower: bool = True) -> tuple[list[bytes], np.ndarray, np.ndarray]:
+    """Words at ASCII white space: the distinct ones, the number among them of
+    every word of all texts, and how many words each text has."""
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    if not texts:
+        return [], np.empty(0, np.int64), np.empty(0, np.int64)
+    column = pa.array(texts, pa.binary()).cast(pa.string())
+    split = pc.ascii_split_whitespace(pc.ascii_lower(column) if lower else column)
+    n = pc.list_value_length(split).to_numpy().astype(np.int64)
+    coded = split.flatten().dictionary_encode()
+    at, words = coded.indices.to_numpy().astype(np.int64), coded.dictionary.cast(pa.binary()).to_pylist()
+    if b"" in words:  # white space at either end of a text leaves an empty piece
+        empty = words.index(b"")
+        keep = at != empty
+        n = np.bincount(np.repeat(np.arange(len(n)), n)[keep], minlength=len(n))
+        at = at[keep]
+        at -= at > empty
+        del words[empty]
+    return words, at, n
+
+
 class Growing:
     """A numpy array that is appended to in pieces."""
 

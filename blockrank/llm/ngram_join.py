@@ -40,7 +40,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from .common import Growing, WordIndex, bitmap_filter, mix64, release, runs_of, settle, table, text_bytes
+from .common import Growing, WordIndex, bitmap_filter, mix64, release, runs_of, settle, split_words, table, text_bytes
 from .components import components
 
 WORDS = 5
@@ -75,13 +75,11 @@ class Shingler:
     def sets(self, texts: list[bytes]) -> list[np.ndarray]:
         """The sorted distinct n-gram hashes of each text."""
         self.index.start_batch()
-        split = [t.lower().split() for t in texts]
-        n = np.fromiter(map(len, split), np.int64, len(split))
+        words, at, n = split_words(texts)
         ends = np.cumsum(n)
-        words = [w for s in split for w in s]
         if not words:
             return [np.empty(0, np.uint64)] * len(texts)
-        at = self.index(words)
+        at = self.index(words)[at]
         h = self.hashes.view()[at]
         padded = np.concatenate([h, np.zeros(WORDS, np.uint64)])
         grams = np.zeros(len(h), np.uint64)

@@ -33,7 +33,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Growing, WordIndex, ragged, runs_of, scratch_root, ship, table, text_bytes
+from .common import Growing, WordIndex, ragged, runs_of, scratch_root, ship, split_words, table, text_bytes
 
 END_ID = 2
 BLOCK = 4096
@@ -128,12 +128,10 @@ class WordEncoder:
     def encode(self, texts: list[bytes], end_id: int) -> tuple[np.ndarray, np.ndarray]:
         """All ids, an end id after each text, and the ids of each text."""
         self.index.start_batch()
-        split = [(t if b"<|" in t else self._close.sub(rb" \g<0>", t.lower())).split() for t in texts]
-        words = [w for s in split for w in s]
-        at = self.index(words)
+        words, at, n_words = split_words([t if b"<|" in t else self._close.sub(rb" \g<0>", t.lower()) for t in texts], lower=False)
+        at = self.index(words)[at]
         counts = self.counts.view()[at] if len(words) else np.empty(0, np.int64)
         ids = self.flat.view()[ragged(self.starts.view()[at], counts)] if len(words) else np.empty(0, np.uint32)
-        n_words = np.fromiter(map(len, split), np.int64, len(split))
         upto = np.concatenate([[0], np.cumsum(counts)])
         ends = np.cumsum(n_words)
         sizes = upto[ends] - upto[ends - n_words]
