@@ -4,10 +4,13 @@ Only lines with a word count. From each line of a document starts a unit: the
 shortest run of lines with ``UNIT_WORDS`` words or ``UNIT_LINES`` lines. The
 least line hash of a unit is its fingerprint, so equal units have equal
 fingerprints at the same place: every passage that holds a unit is met. A join
-on fingerprints that occur at two places leaves the candidates; each match is
-extended both ways by the units around the shared line, compared by a digest
-of their lines; overlapping units make up the run. A line is deleted if it lies
-in a unit that also occurs at an earlier place, by (doc_id, text hash, line).
+on fingerprints that occur at two places leaves the candidates. Each match is
+extended both ways around the shared line: to the left and right by the units
+that hold it, compared by a digest of their lines (a unit starts at every line,
+so a run is followed to its first line), and beyond its last unit line by line,
+as long as the lines are those that follow the unit's first place. A line is
+deleted if it lies in a unit that also occurs at an earlier place, by (doc_id,
+text hash, line), or in that extension.
 
 No pairs of places are made: each digest has one first place, and hot digests
 and fingerprints are counted map-side and joined back by joins that can be
@@ -23,12 +26,12 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import settle, table
+from .common import bitmap_filter, settle, table
 
 UNIT_WORDS = 50
 UNIT_LINES = 12
-#: Documents with deletions up to this number are sent to every executor; more are joined by shuffle.
-BROADCAST_ROWS = 100_000
+#: Deletions of up to so many bytes are sent to every executor; more are joined by shuffle.
+BROADCAST_BYTES = 32 << 20
 
 
 def _lines(docs: DataFrame) -> DataFrame:
@@ -68,15 +71,19 @@ def dedup_lines(docs: DataFrame) -> DataFrame:
     shared = settle(places.groupBy("u.fp").count().where("count > 1").select("fp"), "shared")
 
     key = F.expr("unhex(md5(concat_ws('\n', slice(own, u.i + 1, u.len))))")
-    laid = units.select("doc_id", "th", "own", F.explode(F.expr("filter(units, u -> u is not null)")).alias("u")).select(
-        "doc_id", "th", F.col("u.i").alias("i"), F.col("u.len").alias("len"), F.col("u.fp").alias("fp"), key.alias("key"))
-    met = settle(laid.join(shared, "fp").select("key", "doc_id", "th", "i", "len"), "met")
-    first = met.groupBy("key").agg(F.min(F.struct("doc_id", "th", "i")).alias("first"), F.count("*").alias("n")).where("n > 1")
+    laid = units.select("doc_id", "th", "own", "h", F.explode(F.expr("filter(units, u -> u is not null)")).alias("u"))
+    laid = laid.select("doc_id", "th", "own", "h", "u", F.col("u.fp").alias("fp"))
+    laid = bitmap_filter(laid, "fp", shared, "fp").select(
+        "doc_id", "th", F.col("u.i").alias("i"), F.col("u.len").alias("len"), "fp", key.alias("key"), F.expr(f"slice(h, u.i + u.len + 1, {UNIT_LINES - 1})").alias("next"))
+    met = settle(laid.join(shared, "fp").select("key", "doc_id", "th", "i", "len", "next"), "met")
+    first = met.groupBy("key").agg(F.min(F.struct("doc_id", "th", "i", "next")).alias("first"), F.count("*").alias("n")).where("n > 1")
     first = settle(first.select("key", "first"), "first")
-    later = met.join(first, "key").where(F.struct("doc_id", "th", "i") > F.col("first"))
+    # beyond the last unit of a run fewer lines than a unit has can follow
+    differs = f"array_position(transform(sequence(0, {UNIT_LINES - 1}), t -> coalesce(get(next, t) = get(first.next, t), false)), false)"
+    later = met.join(first, "key").where(F.struct("doc_id", "th", "i") > F.struct("first.doc_id", "first.th", "first.i")).withColumn("len", F.col("len") + F.expr(f"cast({differs} as int) - 1"))
     gone = later.groupBy("doc_id", "th").agg(F.collect_set(F.struct("i", "len")).alias("runs"))  # at most one a line of the document
     gone = settle(gone.select(F.col("doc_id").alias("gone_id"), F.col("th").alias("gone_th"), "runs"), "gone")
-    if gone.count() <= BROADCAST_ROWS:
+    if (gone.agg(F.sum(32 + 24 * F.size("runs"))).first()[0] or 0) <= BROADCAST_BYTES:
         gone = F.broadcast(gone)
 
     out = docs.join(gone, F.col("doc_id").eqNullSafe(F.col("gone_id")) & (F.col("th") == F.col("gone_th")), "left")
@@ -104,7 +111,9 @@ l as (select doc_id, missing, unnest(string_split(text, chr(10))) as line, unnes
 c as (select doc_id, k, line, len(regexp_extract_all(line, '[^\x20\x09-\x0D]+')) as w, row_number() over (partition by doc_id order by k) - 1 as i from l where regexp_matches(line, '[^\x20\x09-\x0D]')),
 s as (select a.doc_id, a.i, b.i - a.i + 1 as n, sum(b.w) over p as words, string_agg(b.line, chr(10)) over p as key from c a join c b on a.doc_id = b.doc_id and b.i between a.i and a.i + 11 window p as (partition by a.doc_id, a.i order by b.i rows unbounded preceding)),
 u as (select doc_id, i, n, key from s where words >= 50 or n = 12 qualify row_number() over (partition by doc_id, i order by n) = 1),
-r as (select doc_id, i, n from u qualify row_number() over (partition by key order by doc_id, i) > 1),
+f as (select doc_id, i, n, row_number() over w as k, first_value(doc_id) over w as d0, first_value(i) over w as i0 from u window w as (partition by key order by doc_id, i)),
+e as (select f.doc_id, f.i, f.n, min(t.t) as more from f, range(12) t(t) left join c a on a.doc_id = f.doc_id and a.i = f.i + f.n + t.t left join c b on b.doc_id = f.d0 and b.i = f.i0 + f.n + t.t where f.k > 1 and (t.t = 11 or a.line is null or b.line is null or a.line <> b.line) group by all),
+r as (select doc_id, i, n + more as n from e),
 g as (select distinct doc_id, unnest(range(i, i + n)) as i from r),
 x as (select l.doc_id, l.missing, l.k, l.line, g.i is not null as gone from l left join c using (doc_id, k) left join g on c.doc_id = g.doc_id and c.i = g.i)
 select doc_id, cast(case when any_value(missing) then 0 else count(*) end as bigint) as n_lines, cast(count(*) filter (gone) as bigint) as n_removed, sha256(coalesce(string_agg(line, chr(10) order by k) filter (not gone), '')) as kept_sha256
