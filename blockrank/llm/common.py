@@ -10,6 +10,7 @@ import atexit
 import re
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -62,9 +63,34 @@ def settle(df: DataFrame, name: str = "t", partition_by: list[str] | None = None
     if partition_by:
         writer = writer.partitionBy(*partition_by)
     writer.parquet(path)
+    for folders in _records:
+        folders.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+_records: list[list[str]] = []
+
+
+@contextmanager
+def recorded(folders: list[str]):
+    """Note in ``folders`` what ``settle`` writes meanwhile, for ``discard``."""
+    _records.append(folders)
+    try:
+        yield
+    finally:
+        _records.remove(folders)
+
+
+def discard(spark: SparkSession, folders: list[str], docs: DataFrame) -> None:
+    """Delete noted tables, but for those that ``docs`` reads."""
+    if not folders:
+        return
+    read = docs.inputFiles()
+    for folder in [f for f in folders if not any(f.rsplit("/", 1)[1] in x for x in read)]:
+        _remove(spark, folder)
+        folders.remove(folder)
+
+
 def release(spark: SparkSession, *tables: DataFrame) -> None:
     """Delete settled tables that nothing reads any more."""
     for t in tables:

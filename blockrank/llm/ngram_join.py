@@ -214,7 +214,7 @@ def screened(docs: DataFrame, order, percent: int) -> DataFrame:
 
 
 def heads(docs: DataFrame, order, percent: int) -> DataFrame:
-    """(token, sig, n, pos, weight): the head of every set, but for n-grams that no other set has."""
+    """(token, sig, n, pos, weight), written down: the head of every set, but for n-grams that no other set has."""
 
     def run(batches):
         import pyarrow as pa
@@ -245,7 +245,9 @@ def heads(docs: DataFrame, order, percent: int) -> DataFrame:
                            ((F.col("heavy") + F.sum(F.log2("c")).over(whole)) / F.col("n")).cast("float").alias("weight"))
     placed = placed.where(F.col("pos") <= F.col("n") - F.ceil(F.col("n") * percent / 100))
     late = found.where("pos >= 0").select("token", "sig", "n", "pos", (F.col("heavy") / F.col("n")).cast("float").alias("weight")).distinct()
-    return placed.union(late)
+    out = settle(placed.union(late), "heads")
+    release(docs.sparkSession, found)
+    return out
 
 
 def _room(percent: int):
@@ -322,7 +324,7 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     nodes = settle(sized.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("rep")), "nodes")
 
     left = settle(screened(docs, order, percent).join(nodes, "sig"), "left")
-    head = settle(heads(bitmap_filter(docs, "doc_id", left, "rep"), order, percent), "heads")
+    head = heads(bitmap_filter(docs, "doc_id", left, "rep"), order, percent)
     members = settle(_with_partners(head, percent), "members")
     release(spark, left, head)
     hubs = members.groupBy("token").agg(

@@ -6,10 +6,13 @@ but for the last, which returns what was read back from the token store.
 
 from __future__ import annotations
 
+from functools import wraps
+
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockrank.llm.common import release, settle, table
+from blockrank.llm.common import discard, recorded, release, settle, table
 from blockrank.llm.decontaminate import decontaminate
 from blockrank.llm.language_id import UND, identify, learn
 from blockrank.llm.mixing import mix, sized
@@ -26,11 +29,34 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return judged.where(F.col("lang_pred") != UND).select(*(F.col(renamed.get(c, c)).alias(c) for c in docs.columns))
 
 
+#: What the stage before has written for itself; the next stage, whose ``docs`` are its result written and reread, deletes it.
+_left: list[str] = []
+
+
+def _alone(stage):
+    """``stage``, with what the one before it has left behind deleted first (but for what ``docs`` still reads)."""
+
+    @wraps(stage)
+    def run_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        discard(spark, _left, docs)
+        with recorded(_left):
+            return stage(spark, docs, sf_dir)
+
+    return run_stage
+
+
 def _keyed(docs: DataFrame) -> DataFrame:
-    """``docs`` with ``_row``, a key of its own for each row. Written down, as ids may be null or repeat and a number worked out twice may differ."""
-    return settle(docs.withColumn("_row", F.monotonically_increasing_id()), "keyed")
+    """``docs`` with ``_row``, a key of its own for each row, as ids may be null or
+    repeat: a hash of the row's file and its place in it. Rows that do not come
+    straight from files are numbered and written down, as a number worked out
+    twice may differ."""
+    try:
+        return docs.withColumn("_row", F.xxhash64("_metadata.file_path", "_metadata.row_index"))
+    except AnalysisException:
+        return settle(docs.withColumn("_row", F.monotonically_increasing_id()), "keyed")
 
 
+@_alone
 def near_duplicate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps one row of each class of near duplicates, that of the smallest
     doc_id (a null id only where there is no other). Rows are told apart by
@@ -45,6 +71,7 @@ def near_duplicate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     return keyed.join(dropped, "_row", "left_anti").select(*docs.columns)
 
 
+@_alone
 def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops the rows that hold a passage of the benchmark, each by its own text."""
     keyed = _keyed(docs)
@@ -53,6 +80,7 @@ def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     return keyed.join(hit, "_row", "left_anti").select(*docs.columns)
 
 
+@_alone
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Gives each row as often as the mix takes it: not at all, once or twice.
     Rows go through the mix with all their columns, so no text is joined back;
@@ -64,6 +92,7 @@ def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return rows.select(*(F.col("_doc")[c].alias(c) for c in docs.columns))
 
 
+@_alone
 def token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Writes the documents to a token store and reads it back."""
     return stored(docs.select("doc_id", "text"))
