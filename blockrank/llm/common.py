@@ -37,6 +37,8 @@ def scratch_root(spark: SparkSession) -> str:
     if app not in _scratch:
         base = spark.conf.get("spark.checkpoint.dir", None)
         if base is None:
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
             base = "file://" + tempfile.mkdtemp(prefix="blockrank-")
         _scratch[app] = f"{base.rstrip('/')}/blockrank-{uuid.uuid4().hex}"
         atexit.register(_remove, spark, _scratch[app])
