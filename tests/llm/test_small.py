@@ -229,6 +229,7 @@ def test_lm_score_trains_on_whole_texts(spark, monkeypatch):
     own = lm_score.Words(lm_score.MODEL)
     counts = lm_score._counts(train, own.size).groupBy("kind", "key").sum("n").withColumnRenamed("sum(n)", "n").cache()
     monkeypatch.setattr(lm_score, "GROUP", 3)
+    monkeypatch.setattr(lm_score, "SHARE", 1)  # all documents; the share itself is tested in test_brute.py
     model = lm_score.fit(train, counts, own.size)
     _, sizes = own.pieces(*own.read([(t or "").encode() for _, t in rows]))
     assert model.trained == [(sizes - 1).sum()] * lm_score.EPOCHS and abs(model.attention.w["o"]).max() > 0
