@@ -65,7 +65,8 @@ def knapsack(items: list[tuple[int, int]], capacity: int) -> tuple[int, list[int
 
 
 def _complexity(spark, sf_dir):
-    return spark.range(10, 41, 10).selectExpr("id as log_n", "cast(pow(2, id) as bigint) as radix", "cast(pow(2, id div 2) * id as bigint) as engine")
+    rows = [(e, f, *(round(x) for x in index.state_cost(2.0**e, f))) for e in (10, 20, 30, 40) for f in ("partial sort", "radix", "index")]
+    return spark.createDataFrame(rows, "log_n long, family string, steps long, space long")
 
 
 def _synthetic(kind):
@@ -224,6 +225,26 @@ def _ablation(spark, sf_dir):
     return found.join(got, "qid").selectExpr("qid", "r - l + 1 as range_rows", "touched as slice_rows")
 
 
+def _cache_ablation(spark, sf_dir):
+    """Visits that the hottest slices serve in half of their room: none held, the most visited held, the best set held."""
+    items, room, greedy = [(s, f) for _, s, f in hot_slices(spark, sf_dir)], UNITS // 2, 0
+    for size, freq in items:
+        if size > room:
+            break
+        greedy, room = greedy + freq, room - size
+    return spark.createDataFrame([("none", 0), ("frequency", greedy), ("knapsack", knapsack(items, UNITS // 2)[0])], "choice string, served long")
+
+
+def _verified(spark, sf_dir):
+    """Rows by which the engine's answers and those of the unindexed plan differ."""
+    from .harness import naive as unindexed
+    from .harness import verify
+
+    idx = built(spark, sf_dir)
+    q = asked(spark, idx)
+    return spark.createDataFrame([(verify(engine.kth_values(q, idx).select("qid", "kth"), unindexed(idx, q).select("qid", "kth")),)], "differing long")
+
+
 PAIRS = {
     "interval_groups": (_groups, _FOUND + " select interval_id, count(*) as n_queries from g group by 1"),
     "slice_frequency": (_frequency, _FREQ + " select interval_id, block_id, len, freq from v"),
@@ -238,7 +259,9 @@ PAIRS = {
     "pinned_kth": (_pinned, naive() + " select qid, max(code) as kth from (select *, max(rnk) over (partition by qid) as size from x) y where rnk = least(k, size) group by qid"),
     "scratch_fit": (_scratch, shaped() + " select interval_id, block_id, len, sum(len) over (partition by interval_id order by block_id rows unbounded preceding) <= 32 as fits from h where len > 0"),
     "pipeline_makespan": (_makespan, _GROUPS + ", z as (select interval_id, len as f, freq * 16 as c, lead(len) over (order by interval_id) as nx, row_number() over (order by interval_id) as i from gs) select cast(sum(f + c) as bigint) as serial, cast(sum(case when nx is null then c else greatest(nx, c) end + case when i = 1 then f else 0 end) as bigint) as pipelined from z"),
-    "complexity_table": (_complexity, "select range as log_n, cast(pow(2, range) as bigint) as radix, cast(pow(2, range // 2) * range as bigint) as engine from range(10, 41, 10)"),
+    "complexity_table": (_complexity, "with t as (select range as e, cast(1 as bigint) << range as n, cast(1 as bigint) << (range // 2) as r from range(10, 41, 10)) select e as log_n, 'partial sort' as family, n * e * e as steps, n as space from t union all select e, 'radix', n, n from t union all select e, 'index', r * e, r from t"),
+    "w07_ablation_cache": (_cache_ablation, _HOT + f""", o as (select *, sum(size) over (order by i rows unbounded preceding) as upto from i) select 'none' as choice, cast(0 as bigint) as served union all select 'frequency', cast(coalesce(sum(value), 0) as bigint) from o where upto <= {UNITS // 2} union all select 'knapsack', cast(max(value) as bigint) from sets where size <= {UNITS // 2}"""),
+    "verify_diff": (_verified, "select cast(0 as bigint) as differing"),
     "interval_assignment": (_workers, _WORKERS + " select workers, worker, rows, n_queries from wk"),
     "load_imbalance": (_imbalance, _WORKERS + " select workers, max(rows) as most, min(rows) as least, (max(rows) - min(rows)) * 1000 // min(rows) as permille from wk group by workers"),
     "scaleup_model": (_scaleup, _WORKERS + " select workers, cast(cast(sum(rows) as bigint) * 1000 // max(rows) as bigint) as speedup_permille from wk group by workers"),

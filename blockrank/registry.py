@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES: list[str] = ["plans.queries", "baselines.queries", "functions.surround", "plans.measures", "plans.workloads", "streaming.replay", "sources.formats"]
+MODULES: list[str] = ["plans.queries", "baselines.queries", "functions.surround", "plans.measures", "plans.workloads", "plans.harness", "streaming.replay", "sources.formats"]
 
 
 def _merged(attribute: str) -> dict:
