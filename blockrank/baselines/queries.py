@@ -51,14 +51,27 @@ def _recompute(spark, sf_dir):
     idx = built(spark, sf_dir)
     a, parts = idx.elements.select("pos", "code"), []
     for t in (8, 9, 10):
-        parts.append(select.radix_select(a, 1, idx.n * t // 10, 8).withColumn("epoch", F.lit(t).cast("long")))
+        parts.append(select.radix_fused(a, 1, idx.n * t // 10, 8, top=24).withColumn("epoch", F.lit(t).cast("long")))
     return parts[0].union(parts[1]).union(parts[2])
 
 
+_trees: dict = {}
+
+
+def _wavelet_batch(spark, sf_dir):
+    """A hundred queries on a tree that is built once in a session."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    idx = built(spark, sf_dir)
+    if key not in _trees:
+        _trees[key] = select.wavelet_tree(idx.elements.select("pos", "code"))
+    return select.wavelet_kth(asked(spark, idx), _trees[key])
+
+
 PAIRS = {f"{k}": (_run(m, "events"), _check("events")) for k, m in select.METHODS.items()}
 PAIRS |= {f"{k}_ties": (_run(m, "quantity"), _check("quantity")) for k, m in select.METHODS.items() if k in ("bl_radix_select", "bl_radix_fused", "bl_wavelet", "bl_bitonic")}
 PAIRS |= {f"{k}_negative": (_run(m, "acctbal"), _check("acctbal")) for k, m in select.METHODS.items() if k in ("bl_radix_select", "bl_wavelet")}
 PAIRS |= {
+    "bl_wavelet_batch": (_wavelet_batch, naive() + " select qid, min(code) as kth from x where rnk <= k group by qid"),
     "bl_range_join": (_range_join, naive(count=20, k=K) + " select qid, rnk, pos, code from x where rnk <= k"),
     "bl_lateral": (_lateral, naive(count=10, k=K) + " select qid, pos, code from x where rnk <= k"),
     "bl_recompute": (_recompute, f"with a as ({arrays.sql('events')}), s as (select count(*) as n from a), e as (select t.e as epoch, pos, code, row_number() over (partition by t.e order by code desc, pos) as rnk from a, s, (values (cast(8 as bigint)), (9), (10)) t(e) where pos <= n * t.e // 10) select epoch, rnk, pos, code from e where rnk <= 8"),

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -108,11 +110,12 @@ def radix_select(a: DataFrame, l: int, r: int, k: int) -> DataFrame:
     return _ranked(rows.where(F.col("code") >= low), k)
 
 
-def radix_fused(a: DataFrame, l: int, r: int, k: int) -> DataFrame:
-    """The same digits in one lazy plan: every choice is a one-row table, no driver trip."""
+def radix_fused(a: DataFrame, l: int, r: int, k: int, top: int = 56) -> DataFrame:
+    """The same digits in one lazy plan: every choice is a one-row table, no driver trip.
+    ``top``: place of the first digit; 24 where all codes are unsigned 32-bit numbers."""
     rows = a.where(f"pos between {l} and {r}").select("pos", "code")
     live = rows.withColumn("left", F.lit(min(k, r - l + 1)).cast("long"))
-    for shift in range(56, -1, -8):
+    for shift in range(top, -1, -8):
         counted = live.selectExpr(f"{_digit(shift)} as d", "left").groupBy("d").agg(F.count("*").alias("c"), F.max("left").alias("left"))
         above = F.sum("c").over(Window.orderBy(F.col("d").desc()))  # 256 rows at most
         choice = counted.withColumn("upto", above).where("upto >= left").groupBy().agg(F.max(F.struct("d", (F.col("left") - F.col("upto") + F.col("c")).alias("left"))).alias("x"))
@@ -135,25 +138,44 @@ def wavelet_levels(a: DataFrame, bits: int) -> list[DataFrame]:
     return out
 
 
+@dataclass
+class WaveletTree:
+    """Levels of an array, from the top bit down, written once and asked by any number of batches."""
+
+    levels: list  # (DataFrame(place, ones, code, pos), zeros) a bit
+    n: int
+    base: int
+    bits: int
+
+
+def wavelet_tree(a: DataFrame) -> WaveletTree:
+    low, high, n = a.agg(F.min("code"), F.max("code"), F.count("*")).first()
+    low, high = low or 0, high or 0
+    bits = max(1, int(high - low).bit_length())
+    return WaveletTree(wavelet_levels(a.select("pos", (F.col("code") - low).alias("code")), bits), n, low, bits)
+
+
+def wavelet_kth(queries: DataFrame, tree: WaveletTree) -> DataFrame:
+    """(qid, kth) of a batch ``(qid, l, r, k)`` over positions 1..n: at each bit a
+    range maps to its ones or its zeros by two rank look-ups, all queries together."""
+    state = queries.where(f"k > 0 and l <= r and r >= 1 and l <= {tree.n}").selectExpr("qid", "greatest(l, 1) - 1 as x", f"least(r, {tree.n}) as y", "k").selectExpr("qid", "x", "y", "least(k, y - x) as left", "0L as value")
+    for depth, (level, zeros) in enumerate(tree.levels):
+        ones, total = level.select("place", "ones"), tree.n - zeros
+        state = state.join(ones.select(F.col("place").alias("x"), F.col("ones").alias("rx")), "x", "left").join(ones.select(F.col("place").alias("y"), F.col("ones").alias("ry")), "y", "left")
+        state = state.selectExpr("qid", "x", "y", "left", "value", f"coalesce(rx, {total}) as rx", f"coalesce(ry, {total}) as ry")
+        step = 1 << (tree.bits - 1 - depth)
+        state = state.selectExpr("qid", f"case when ry - rx >= left then {zeros} + rx else x - rx end as x", f"case when ry - rx >= left then {zeros} + ry else y - ry end as y",
+                                 "case when ry - rx >= left then left else left - (ry - rx) end as left", f"case when ry - rx >= left then value + {step}L else value end as value")
+        if depth % 4 == 3:
+            state = settle(state, "descent")
+    return state.select("qid", (F.col("value") + tree.base).alias("kth"))
+
+
 def wavelet(a: DataFrame, l: int, r: int, k: int) -> DataFrame:
-    """k-th largest by descending the levels; each step maps the range by two rank look-ups."""
-    shift = a.agg(F.min("code"), F.max("code")).first()
-    base = shift[0]
-    bits = max(1, int(shift[1] - base).bit_length())
-    moved = a.select("pos", (F.col("code") - base).alias("code"))
-    n = a.count()
-    x, y, left, value = l - 1, r, min(k, r - l + 1), 0
-    for depth, (level, zeros) in enumerate(wavelet_levels(moved, bits)):
-        got = {row["place"]: row["ones"] for row in level.where(F.col("place").isin([x, y])).select("place", "ones").collect()}
-        total = n - zeros
-        rx, ry = got.get(x, total), got.get(y, total)
-        if ry - rx >= left:
-            value |= 1 << (bits - 1 - depth)
-            x, y = zeros + rx, zeros + ry
-        else:
-            left -= ry - rx
-            x, y = x - rx, y - ry
-    return _ranked(a.where(f"pos between {l} and {r}").where(F.col("code") >= value + base), k)
+    """The k-th largest by descending the levels, then the rows from it on."""
+    one = a.sparkSession.createDataFrame([(0, l, r, k)], "qid long, l long, r long, k long")
+    found = wavelet_kth(one, wavelet_tree(a)).select("kth")
+    return _ranked(a.where(f"pos between {l} and {r}").join(F.broadcast(found), F.col("code") >= F.col("kth")).select("pos", "code"), k)
 
 
 def local_merge(a: DataFrame, l: int, r: int, k: int) -> DataFrame:
