@@ -235,8 +235,19 @@ def test_mix_of_overlapping_sources(spark):
     rows = [(i, 1 + i % 7, ["a", "b", "c"][i % 3 : i % 3 + 1 + i % 2]) for i in range(300)]
     got = mixing.mix(spark.createDataFrame(rows, "doc_id long, size long, sources array<string>")).collect()
     assert len(got) == 300 and all(r["taken"] in (0, r["size"], 2 * r["size"]) for r in got)
-    total = sum(n for _, n, _ in rows)
-    assert 1.4 * total < sum(r["taken"] for r in got) <= 1.5 * total + 1
+    patterns = Counter()
+    for _, n, sources in rows:
+        patterns[tuple(sources)] += n
+    sizes = Counter()
+    for sources, n in patterns.items():
+        sizes.update(dict.fromkeys(sources, n))
+    listed = [(list(p), n) for p, n in sorted(patterns.items())]
+    routed = mixing.route(listed, mixing.targets(list(sizes.items())))
+    taken = Counter()
+    for r in got:
+        taken[tuple(r["sources"])] += r["taken"]
+    for (sources, _), words in zip(listed, routed, strict=True):  # whole documents come within one of what is routed
+        assert sum(words.values()) - 7 < taken[tuple(sources)] <= sum(words.values())
 
 
 # --- language model --------------------------------------------------------------
