@@ -157,8 +157,11 @@ def _job(blocks: DataFrame, asked, probe, live) -> np.ndarray:
 
 def _barrier(spark, blocks: DataFrame, asked, low, high, schema) -> DataFrame:
     """The whole loop in one barrier stage: after each probe the tasks exchange
-    their counts, so all of them move their bounds alike."""
-    slots = max(1, min(blocks.rdd.getNumPartitions(), spark.sparkContext.defaultParallelism))
+    their counts, so all of them move their bounds alike. Blocks are dealt by a
+    shuffle to as many tasks as run at once, as a barrier stage takes no
+    narrowing of partitions inside it."""
+    sc = spark.sparkContext._jsc.sc()
+    slots = max(1, min(blocks.rdd.getNumPartitions(), sc.maxNumConcurrentTasks(sc.resourceProfileManager().defaultResourceProfile())))
 
     def run(batches):
         import json
@@ -184,7 +187,7 @@ def _barrier(spark, blocks: DataFrame, asked, low, high, schema) -> DataFrame:
         some = (size > 0) & (context.partitionId() == 0)
         yield pd.DataFrame({"qid": asked[some, 0], "kth": lo[some], "probes": probes[some], "reductions": probes[some] * 0 + reductions})
 
-    return settle(blocks.coalesce(slots).mapInPandas(run, schema, barrier=True), "barrier")
+    return settle(blocks.repartition(slots).mapInPandas(run, schema, barrier=True), "barrier")
 
 
 def host_find(queries: DataFrame, idx: BlockIndex) -> DataFrame:

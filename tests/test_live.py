@@ -93,6 +93,16 @@ def test_two_layer_loops_agree(spark, loop):
     assert all(r["probes"] <= 64 for r in got)
 
 
+def test_barrier_loop_takes_more_partitions_than_slots(spark):
+    values = [(37 * i) % 101 for i in range(90)]
+    idx = index.build(array(spark, values))
+    rows, q = asked(spark, 90)
+    blocks = packed.packed_blocks(idx.elements).repartition(11)
+    assert blocks.rdd.getNumPartitions() > spark.sparkContext.defaultParallelism
+    got = packed.two_layer(q, blocks, idx.n, "barrier").collect()
+    assert {r["qid"]: r["kth"] for r in got} == {i: kth(values, l, r, k) for i, l, r, k in rows}
+
+
 def test_doubles_round_trip(spark):
     import numpy as np
 
