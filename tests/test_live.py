@@ -6,6 +6,7 @@ import pytest
 
 from blockrank.operators.asof import time_positions
 from blockrank.plans import engine, index, measures, packed, updates
+from blockrank.streaming import replay
 
 
 def array(spark, values, start=1):
@@ -145,3 +146,12 @@ def test_time_positions(spark):
     rows = spark.createDataFrame([(i + 1, t) for i, t in enumerate([10, 10, 12, 12, 12, 30, 31, 31, 50])], "pos long, t long")
     q = spark.createDataFrame([(i, t) for i, t in enumerate([9, 10, 11, 12, 31, 49, 99])], "qid long, t long")
     assert {r["qid"]: r["pos"] for r in time_positions(q, rows).collect()} == {0: 0, 1: 2, 2: 2, 3: 5, 4: 8, 5: 8, 6: 9}
+
+
+def test_sessions_go_by_whole_seconds(spark):
+    """Events whose whole seconds are twelve hours apart share a session, whatever their fractions."""
+    half = 43200
+    times = [(1, 10.9), (1, 10.1 + half), (1, 12.0 + 2 * half), (2, 5.2), (2, 5.8 + half), (3, 5.9), (3, 6.0 + half)]
+    rows = spark.createDataFrame(times, "user_id long, s double").selectExpr("user_id", "timestamp_micros(cast(round(s * 1000000) as bigint)) as ts")
+    got = {tuple(r) for r in replay.sessioned(rows).collect()}
+    assert got == {(1, 10, 2), (1, 12 + 2 * half, 1), (2, 5, 2), (3, 5, 1), (3, 6 + half, 1)}
