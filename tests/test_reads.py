@@ -9,6 +9,7 @@ from blockrank.plans import index
 FOLLOWING = [
     "block_size_sweep",
     "shape_choice",
+    "complexity_table",
 ]
 TABLES = {
     "events": "id as event_id, cast(id % 7 as double) as value",
