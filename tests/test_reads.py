@@ -10,6 +10,7 @@ FOLLOWING = [
     "block_size_sweep",
     "shape_choice",
     "complexity_table",
+    "cte_recursive",
 ]
 TABLES = {
     "events": "id as event_id, cast(id % 7 as double) as value",
