@@ -11,6 +11,7 @@ FOLLOWING = [
     "shape_choice",
     "complexity_table",
     "cte_recursive",
+    "preprocess_share",
 ]
 TABLES = {
     "events": "id as event_id, cast(id % 7 as double) as value",
