@@ -12,6 +12,7 @@ FOLLOWING = [
     "complexity_table",
     "cte_recursive",
     "preprocess_share",
+    "query_cover",
 ]
 TABLES = {
     "events": "id as event_id, cast(id % 7 as double) as value",
