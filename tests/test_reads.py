@@ -13,6 +13,7 @@ FOLLOWING = [
     "cte_recursive",
     "preprocess_share",
     "query_cover",
+    "query_workload",
 ]
 TABLES = {
     "events": "id as event_id, cast(id % 7 as double) as value",
