@@ -14,6 +14,7 @@ FOLLOWING = [
     "preprocess_share",
     "query_cover",
     "query_workload",
+    "synthetic_uniform",
 ]
 TABLES = {
     "events": "id as event_id, cast(id % 7 as double) as value",
