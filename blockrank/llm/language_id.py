@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import append_columns, crc_mod, runs_of, table
+from .common import append_columns, crc_mod, kept, runs_of, table
 
 #: The bound of the labelled sample: rows of a language, code points of a row, and code points of all languages.
 ROWS_PER_LANGUAGE = 200
@@ -35,12 +35,11 @@ ALL_CHARS = 1_000_000
 STRETCH = 256
 UND = "und"
 
-_tables: dict = {}
-
 
 def char_tables() -> tuple[np.ndarray, np.ndarray]:
     """For every code point: its lower-case form, and whether it is a letter."""
-    if "chars" not in _tables:
+    tables = kept("language_id")
+    if "chars" not in tables:
         lower = np.arange(0x110000, dtype=np.uint32)
         letter = np.zeros(0x110000, bool)
         for i in range(0x110000):
@@ -50,8 +49,8 @@ def char_tables() -> tuple[np.ndarray, np.ndarray]:
                 low = c.lower()
                 if len(low) == 1:
                     lower[i] = ord(low)
-        _tables["chars"] = lower, letter
-    return _tables["chars"]
+        tables["chars"] = lower, letter
+    return tables["chars"]
 
 
 def normalise(points: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -140,13 +139,14 @@ class CrossParser:
         self.key = hash((tuple(self.langs), *(p.tobytes() for p in self.points.values())))
 
     def tables(self):
-        if ("model", self.key) not in _tables:
+        tables = kept("language_id")
+        if ("model", self.key) not in tables:
             classes = np.full(0x110000, len(self.seen), np.int64)  # one class more, for letters never seen
             classes[self.seen] = np.arange(len(self.seen))
             size = len(self.seen) + 1
             dense = [SuffixAutomaton(classes[self.points[lang]].tolist()).dense(size) for lang in self.langs]
-            _tables["model", self.key] = classes, dense
-        return _tables["model", self.key]
+            tables["model", self.key] = classes, dense
+        return tables["model", self.key]
 
     def phrases(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Phrases (texts x languages), symbols of each text, letters of each text."""

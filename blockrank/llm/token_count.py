@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import append_columns, table
+from .common import append_columns, kept, table
 
 MODEL = "piece_bpe_32k.model"
 LIMIT = 4096
@@ -244,16 +244,14 @@ class TokenCounter:
         return self.span(last[0], True) + last[1] + self.span(last[2], False)
 
 
-_counters: dict = {}
-
-
 def counter(model: str) -> TokenCounter:
     """The compiled tokenizer of this worker."""
-    if model not in _counters:
+    counters = kept("token_count")
+    if model not in counters:
         from blockrank import _tokenizer_assets
 
-        _counters[model] = TokenCounter(Vocabulary(_tokenizer_assets.path(model)))
-    return _counters[model]
+        counters[model] = TokenCounter(Vocabulary(_tokenizer_assets.path(model)))
+    return counters[model]
 
 
 def count_tokens(docs: DataFrame, model: str = MODEL, text: str = "text") -> DataFrame:
