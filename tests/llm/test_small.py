@@ -279,3 +279,13 @@ def test_closing_punctuation_is_found_as_by_the_plain_pattern():
     rng, letters = random.Random(4), ["a", "7", ".", ",", "*", "!", " ", "\n", "\t", "é", "×", "÷", "一", "-", "<", "%"]
     texts = ["".join(rng.choices(letters, k=rng.randint(0, 12))).encode() for _ in range(20000)]
     assert [token_store.WordEncoder._close.sub(rb" \g<0>", t) for t in texts] == [plain.sub(rb" \g<0>", t) for t in texts]
+
+
+def test_lm_score_trains_on_every_document(spark):
+    """With the settings as they are, every piece of every training document moves the weights."""
+    rows = [(i, " ".join(f"w{(i * j) % 13}" for j in range(10 + i))) for i in range(90)]
+    train = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    own = lm_score.Words(lm_score.MODEL)
+    counts = lm_score._counts(train, own.size).groupBy("kind", "key").sum("n").withColumnRenamed("sum(n)", "n").cache()
+    _, sizes = own.pieces(*own.read([t.encode() for _, t in rows]))
+    assert lm_score.fit(train, counts, own.size).trained == [(sizes - 1).sum()] * lm_score.EPOCHS
