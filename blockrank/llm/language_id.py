@@ -99,14 +99,16 @@ class SuffixAutomaton:
     def dense(self, alphabet: int) -> np.ndarray:
         """Flat table: entry (state, symbol) is twice the row offset of the
         state to go to, plus one where a phrase ends before the symbol."""
-        at = np.full((len(self.next), alphabet), -1, np.int64)
+        at = np.full((len(self.next), alphabet), -1, np.int32)
         for i, out in enumerate(self.next):
             for s, j in out.items():
                 at[i, s] = j
         fresh = np.maximum(at[0], 0)
         missed = at < 0
-        at = np.where(missed, fresh[None, :], at)
-        return (at * alphabet * 2 + missed).astype(np.int32).ravel()
+        np.copyto(at, fresh[None, :], where=missed)
+        at *= 2 * alphabet
+        at += missed
+        return at.ravel()
 
 
 def training_sample(docs: DataFrame) -> DataFrame:
