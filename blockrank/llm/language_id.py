@@ -33,6 +33,8 @@ ROW_CHARS = 4_000
 LANGUAGE_CHARS = 40_000
 ALL_CHARS = 1_000_000
 STRETCH = 256
+#: Code points parsed side by side, about; some thirty bytes each while they are.
+PARSED = 500_000
 UND = "und"
 
 
@@ -143,7 +145,7 @@ class CrossParser:
     def tables(self):
         tables = kept("language_id")
         if ("model", self.key) not in tables:
-            classes = np.full(0x110000, len(self.seen), np.int64)  # one class more, for letters never seen
+            classes = np.full(0x110000, len(self.seen), np.int32)  # one class more, for letters never seen
             classes[self.seen] = np.arange(len(self.seen))
             size = len(self.seen) + 1
             dense = [SuffixAutomaton(classes[self.points[lang]].tolist()).dense(size) for lang in self.langs]
@@ -213,12 +215,13 @@ def identify(docs: DataFrame, model: CrossParser, text: str = "text") -> DataFra
         parser = shared.value
 
         def add(batch):
-            texts = [x or "" for x in batch.column(at).cast(pa.string()).to_pylist()]
             names, scores = [], []
-            for a, b in runs_of(list(map(len, texts)), 2_000_000):
-                got, score = parser.predict(texts[a:b])
-                names += got
-                scores.append(score)
+            for row in range(0, batch.num_rows, 1000):
+                texts = [x or "" for x in batch.column(at).slice(row, 1000).cast(pa.string()).to_pylist()]
+                for a, b in runs_of(list(map(len, texts)), PARSED):
+                    got, score = parser.predict(texts[a:b])
+                    names += got
+                    scores.append(score)
             return [pa.array(names, pa.string()), pa.array(np.concatenate(scores), pa.float64())]
 
         return add

@@ -274,3 +274,29 @@ def test_lm_score_trains_on_every_document(spark):
     counts = lm_score._counts(train, own.size).groupBy("kind", "key").sum("n").withColumnRenamed("sum(n)", "n").cache()
     _, sizes = own.pieces(*own.read([t.encode() for _, t in rows]))
     assert lm_score.fit(train, counts, own.size).trained == [(sizes - 1).sum()] * lm_score.EPOCHS
+
+
+def test_workers_keep_few_words_and_give_memory_back():
+    """A worker's word table starts anew before it fills the memory, with the same ids, and freed memory goes back."""
+    import re
+    from pathlib import Path
+
+    import numpy as np
+
+    from blockrank.llm import common
+
+    def held():
+        return int(re.search(r"Pss_Anon:\s+(\d+)", Path("/proc/self/smaps_rollup").read_text())[1]) / 1024
+
+    encoder = token_store.WordEncoder(token_store.tokenizer_path(token_store.TOKENIZER))
+    first, _ = encoder.encode([b"a river runs"], 2)
+    for a in range(0, 400_000, 50_000):
+        encoder.encode([" ".join(f"w{i}" for i in range(a, a + 50_000)).encode()], 2)
+    again, _ = encoder.encode([b"a river runs"], 2)
+    assert len(encoder.index.ids) < 310_000 and (first == again).all()
+    before = held()
+    many = [np.ones(10_000) for _ in range(1000)]  # 80 MB of the heap, with something that stays at its end
+    stays = np.ones(10_000)
+    del many
+    common.give_back()
+    assert held() < before + 20 and stays.all()
