@@ -300,3 +300,37 @@ def test_workers_keep_few_words_and_give_memory_back():
     del many
     common.give_back()
     assert held() < before + 20 and stays.all()
+
+
+def test_lm_score_attention_in_blocks():
+    """Blocks leave out what no scored place reads, and give the output and the slopes of plain attention."""
+    import numpy as np
+
+    rng, own = np.random.default_rng(2), lm_score.Attention()
+    own.w["o"] = rng.standard_normal(own.w["o"].shape).astype("f4") / 4
+    x = rng.standard_normal((3, lm_score.WINDOW, lm_score.WIDTH)).astype("f4")
+    t = np.arange(lm_score.WINDOW)
+    scored = np.stack([t >= 0, t >= lm_score.OVERLAP, (t >= lm_score.OVERLAP) & (t < 33)])
+    target, chance = rng.integers(0, lm_score.CLASSES, scored.sum()), rng.random((scored.sum(), lm_score.CLASSES)).astype("f4") + 0.1
+
+    def plain(w):
+        q, k, v = (x.astype(float) @ w[c] for c in "qkv")
+        s = q @ k.transpose(0, 2, 1) / lm_score.WIDTH**0.5 + np.where(t[:, None] >= t, -lm_score.RECENCY * (t[:, None] - t), -1e9)
+        s = np.exp(s - s.max(2, keepdims=True))
+        out = (s / s.sum(2, keepdims=True) @ v)[scored]
+        z = out @ w["o"] + w["b"] + np.log(chance)
+        return out, (np.log(np.exp(z).sum(1)) - z[np.arange(len(z)), target]).sum()
+
+    for scale in (1, 40):  # with large scores too, whose bare exponentials would overflow
+        own.w["q"] *= scale
+        w = {c: a.astype(float) for c, a in own.w.items()}
+        out, loss = plain(w)
+        assert np.allclose(own.read(x, scored)[:, :-1], out, atol=2e-3)
+        g, got = own.slope(x, chance, target, scored)
+        assert got == pytest.approx(loss, rel=1e-3)
+        for c in "obqkv" if scale == 1 else "ob":
+            i = tuple(rng.integers(0, n) for n in w[c].shape)
+            some = [plain({**w, c: w[c] + d * (np.indices(w[c].shape).T == i).all(-1).T})[1] for d in (1e-4, -1e-4)]
+            assert g[c][i] == pytest.approx((some[0] - some[1]) / 2e-4, rel=2e-2, abs=2e-2)
+    q, k, _ = own.inputs(x)
+    assert sum(s.size for _, _, _, s in own.blocks(q, k, scored)) < 0.7 * 3 * lm_score.WINDOW**2
